@@ -1,10 +1,12 @@
 """Queries of the text operators and their SQL."""
 
-from graphmatch.llm import chat, langid, toxicity
+from graphmatch.llm import chat, langid, packing, toxicity, winnow
 
 QUERIES = {
+    "op3_line_dedup": winnow.op3_line_dedup,
     "op4_toxicity": toxicity.op4_toxicity,
+    "op7_packing": packing.op7_packing,
     "op9_chat_format": chat.op9_chat_format,
     "op10_language_spans": langid.op10_language_spans,
 }
-ORACLES = {"op9_chat_format": chat.OP9_SQL}
+ORACLES = {"op3_line_dedup": winnow.OP3_SQL, "op9_chat_format": chat.OP9_SQL}
