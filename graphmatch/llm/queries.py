@@ -1,10 +1,11 @@
 """Queries of the text operators and their SQL."""
 
-from graphmatch.llm import chat, langid, neardup, packing, toxicity, winnow
+from graphmatch.llm import chat, decontam, langid, neardup, packing, toxicity, winnow
 
 QUERIES = {
     "op3_line_dedup": winnow.op3_line_dedup,
     "op4_toxicity": toxicity.op4_toxicity,
+    "op5_decontamination": decontam.op5_decontamination,
     "op6_near_duplicates": neardup.op6_near_duplicates,
     "op7_packing": packing.op7_packing,
     "op9_chat_format": chat.op9_chat_format,
