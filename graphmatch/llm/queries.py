@@ -1,6 +1,6 @@
 """Queries of the text operators and their SQL."""
 
-from graphmatch.llm import chain, chat, decontam, langid, neardup, packing, toxicity, vafile, winnow
+from graphmatch.llm import chain, chat, decontam, langid, neardup, packing, pii, toxicity, vafile, winnow
 
 QUERIES = {
     "op1_fuzzy_passages": chain.op1_fuzzy_passages,
@@ -10,6 +10,7 @@ QUERIES = {
     "op5_decontamination": decontam.op5_decontamination,
     "op6_near_duplicates": neardup.op6_near_duplicates,
     "op7_packing": packing.op7_packing,
+    "op8_pii": pii.op8_pii,
     "op9_chat_format": chat.op9_chat_format,
     "op10_language_spans": langid.op10_language_spans,
 }
