@@ -243,8 +243,9 @@ def near_duplicates(docs: DataFrame, *, bands: int = 20, rows: int = 3, threshol
 
 def one_of_each(docs: DataFrame, **options) -> DataFrame:
     """The documents less those of which a near copy with a smaller doc_id stays; columns as they came."""
-    gone = near_duplicates(docs, **options).select(F.col("doc_id").alias("__gone"))
-    return docs.join(gone, docs["doc_id"] == gone["__gone"], "left_anti")
+    (key,) = K.free_names(docs, "gone")
+    gone = near_duplicates(docs, **options).select(F.col("doc_id").alias(key))
+    return docs.join(gone, docs["doc_id"] == gone[key], "left_anti")
 
 
 def op6_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -14,7 +14,6 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 U64 = np.uint64
 SLICE_BYTES = 2 << 20
@@ -256,5 +255,12 @@ def checkpoint(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def text_bytes() -> F.Column:
-    return F.octet_length("text")
+def free_names(df: DataFrame, *names: str) -> list[str]:
+    """The names, with underscores put before them until no column of the table has one of them."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in names:
+        while name.lower() in taken:
+            name = f"_{name}"
+        out.append(name)
+    return out

@@ -12,6 +12,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -158,14 +159,14 @@ def dedup_lines(docs: DataFrame, *, min_run: int = MIN_RUN) -> DataFrame:
     The runs are few against the texts; they are joined by doc_id.
     """
     runs = repeated_runs(docs, min_run=min_run)
-    # Names of our own for the join, as the documents may have any columns.
-    by_doc = runs.groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("start_line", "end_line"))).alias("r")).select(F.col("doc_id").alias("__run_doc"), F.col("r.start_line").alias("__run_start"), F.col("r.end_line").alias("__run_end"))
-    joined = docs.join(by_doc, docs["doc_id"] == by_doc["__run_doc"], "left").drop("__run_doc")
+    key, first, last = K.free_names(docs, "run_doc", "run_start", "run_end")
+    by_doc = runs.groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("start_line", "end_line"))).alias("r")).select(F.col("doc_id").alias(key), F.col("r.start_line").alias(first), F.col("r.end_line").alias(last))
+    joined = docs.join(by_doc, docs["doc_id"] == by_doc[key], "left").drop(key)
     names = docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in K.slices(batches):
-            starts, ends = part.column("__run_start").to_pylist(), part.column("__run_end").to_pylist()
+            starts, ends = part.column(first).to_pylist(), part.column(last).to_pylist()
             new = without_lines(part.column("text"), starts, ends)
             touched = np.array([bool(x) for x in starts])
             stay = ~touched | np.asarray(new.is_valid())
@@ -175,8 +176,8 @@ def dedup_lines(docs: DataFrame, *, min_run: int = MIN_RUN) -> DataFrame:
                 if c == "text":
                     v = new
                 elif c == "n_chars" and touched.any():
-                    counts = pa.compute.utf8_length(new).cast(v.type)
-                    v = pa.compute.if_else(pa.array(touched), counts, v)
+                    counts = pc.utf8_length(new).cast(v.type)
+                    v = pc.if_else(pa.array(touched), counts, v)
                 columns.append(v)
             yield pa.RecordBatch.from_arrays(columns, names).filter(pa.array(stay))
 
