@@ -1,9 +1,9 @@
 """Near-duplicates by improved consistent weighted sampling.
 
 Texts are multisets of hashed word pairs, weighted by TF-IDF. Samples agree with the probability
-of the weighted Jaccard similarity; bands of samples bring candidates together; each text
-of a band's bucket is compared exactly with the bucket's first, so that work grows with the
-texts and not with their pairs; groups are the connected components.
+of the weighted Jaccard similarity; bands of samples bring candidates together; each text of a band's bucket is compared exactly with the
+bucket's first text whose sketch is like its own, so that work grows with the texts and not with
+their pairs; groups are the connected components.
 """
 
 from __future__ import annotations
@@ -65,7 +65,8 @@ def document_frequencies(docs: DataFrame) -> tuple[np.ndarray, int]:
 
 
 def idf_of(df: np.ndarray, n: int) -> np.ndarray:
-    return np.log1p(n / np.maximum(df, 1)).astype(np.float32)
+    """Weights of the buckets: the square root of the logarithm, so that in a large group of copies the edits, which are rare, don't outweigh what is shared."""
+    return np.sqrt(np.log1p(n / np.maximum(df, 1))).astype(np.float32)
 
 
 def pool(samples: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -115,8 +116,31 @@ def band_keys(sig: np.ndarray, bands: int, rows: int) -> np.ndarray:
     return key
 
 
-def candidate_pairs(docs: DataFrame, idf: np.ndarray, bands: int, rows: int) -> DataFrame:
-    """Distinct pairs (a, b), a < b, of each text with the first, by doc_id, of a bucket that they share."""
+def sketches(sig: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Two bits of each of the first 64 samples, as two 64-bit planes."""
+    v = (np.ascontiguousarray(sig[:, :64]).view(np.uint32).astype(K.U64) * K.U64(0x9E3779B97F4A7C15)) >> K.U64(62)
+    place = K.U64(1) << np.arange(v.shape[1], dtype=K.U64)
+    return ((v & K.U64(1)) * place).sum(1, dtype=K.U64), ((v >> K.U64(1)) * place).sum(1, dtype=K.U64)
+
+
+def agreement(a0: np.ndarray, a1: np.ndarray, b0: np.ndarray, b1: np.ndarray) -> np.ndarray:
+    """In how many of 64 samples the sketches agree."""
+    return 64 - np.bitwise_count((a0 ^ b0) | (a1 ^ b1)).astype(np.int64)
+
+
+def least_agreement(samples: int, threshold: float) -> int:
+    """Three standard deviations below the agreement that the threshold leads one to expect."""
+    n = min(samples, 64)
+    p = threshold + (1 - threshold) / 4
+    return int(n * p - 3 * np.sqrt(n * p * (1 - p))) + 64 - n
+
+
+def candidate_pairs(docs: DataFrame, idf: np.ndarray, bands: int, rows: int, threshold: float) -> DataFrame:
+    """Distinct pairs (a, b), a < b, of each text with a leader of a bucket that they share.
+
+    In the order of doc_id a bucket's texts join the first leader whose sketch agrees with theirs, or become leaders.
+    """
+    least = least_agreement(bands * rows, threshold)
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in K.slices(batches, limit=1 << 20):
@@ -124,80 +148,133 @@ def candidate_pairs(docs: DataFrame, idf: np.ndarray, bands: int, rows: int) ->
             sig = signatures(f, n * idf[f >> np.uint32(32 - DF_BITS)], foff, bands * rows)
             some = np.flatnonzero((np.diff(foff) > 0) & np.asarray(part.column("doc_id").is_valid()))
             key = band_keys(sig[some], bands, rows)
-            yield pa.RecordBatch.from_arrays([pa.array(K.signed(key.ravel())), part.column("doc_id").take(pa.array(np.repeat(some, bands)))], ["band", "doc_id"])
+            planes = (pa.array(np.repeat(K.signed(x), bands)) for x in sketches(sig[some]))
+            yield pa.RecordBatch.from_arrays([pa.array(K.signed(key.ravel())), part.column("doc_id").take(pa.array(np.repeat(some, bands))), *planes], ["band", "doc_id", "s0", "s1"])
 
-    def star(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        band, first = None, 0
-        for b in batches:
-            if not b.num_rows:
+    def lead(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        # Of the last band of a batch: its first text, and further leaders.
+        band, first, others = None, None, []
+        for batch in batches:
+            if not batch.num_rows:
                 continue
-            key, doc = b.column("band").to_numpy(), b.column("doc_id").to_numpy()
+            key, doc = batch.column("band").to_numpy(), batch.column("doc_id").to_numpy()
+            s0, s1 = (batch.column(c).to_numpy().view(K.U64) for c in ("s0", "s1"))
             cut = K.broken(key)
-            hubs = doc[cut[:-1]].copy()
+            hd, h0, h1 = doc[cut[:-1]].copy(), s0[cut[:-1]].copy(), s1[cut[:-1]].copy()
             if band == key[0]:
-                hubs[0] = first
-            band, first = key[-1], hubs[-1]
-            hub = np.repeat(hubs, np.diff(cut))
-            i = hub != doc
-            yield pa.RecordBatch.from_arrays([pa.array(hub[i]), pa.array(doc[i])], ["a", "b"])
-
-    keys = docs.select("doc_id", "text").mapInArrow(sign, "band bigint, doc_id bigint")
-    return keys.repartition("band").sortWithinPartitions("band", "doc_id").mapInArrow(star, "a bigint, b bigint").distinct()
+                hd[0], h0[0], h1[0] = first
+            else:
+                others = []
+            run = np.repeat(np.arange(len(hd)), np.diff(cut))
+            ok = agreement(s0, s1, h0[run], h1[run]) >= least
+            pair = ok & (hd[run] != doc)
+            out_a, out_b = [hd[run[pair]]], [doc[pair]]
+            rest = np.flatnonzero(~ok)
+            rest_cut = K.broken(run[rest])
+            for x, y in zip(rest_cut[:-1], rest_cut[1:], strict=True):
+                leaders = others if run[rest[x]] == 0 and band == key[0] else []
+                a, b = join_leaders(leaders, doc[rest[x:y]], s0[rest[x:y]], s1[rest[x:y]], least)
+                out_a.append(a)
+                out_b.append(b)
+                if run[rest[x]] == len(hd) - 1:
+                    others = leaders
+            if not (len(rest) and run[rest[-1]] == len(hd) - 1) and not (len(hd) == 1 and band == key[0]):
+                others = []
+            band, first = key[-1], (hd[-1], h0[-1], h1[-1])
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out_a)), pa.array(np.concatenate(out_b))], ["a", "b"])
+
+    keys = docs.select("doc_id", "text").mapInArrow(sign, "band bigint, doc_id bigint, s0 bigint, s1 bigint")
+    return keys.repartition("band").sortWithinPartitions("band", "doc_id").mapInArrow(lead, "a bigint, b bigint").distinct()
+
+
+def join_leaders(leaders: list[tuple], doc: np.ndarray, s0: np.ndarray, s1: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of the texts with the first leader that agrees; the others are added to the leaders."""
+    a, b = [], []
+    left = np.arange(len(doc))
+    for d, x, y in leaders:
+        ok = agreement(s0[left], s1[left], x, y) >= least
+        a += [d] * int(ok.sum())
+        b += doc[left[ok]].tolist()
+        left = left[~ok]
+    while len(left):
+        d, x, y = doc[left[0]], s0[left[0]], s1[left[0]]
+        leaders.append((d, x, y))
+        ok = agreement(s0[left], s1[left], x, y) >= least
+        same = ok & (doc[left] != d)
+        a += [d] * int(same.sum())
+        b += doc[left[same]].tolist()
+        left = left[~ok]
+    return np.array(a, np.int64), np.array(b, np.int64)
+
+
+def packed(f: np.ndarray, n: np.ndarray) -> bytes:
+    """Shingles as 24 bits of their hashes in order, and their counts, if not all 1, as 16 bits."""
+    three = (f >> np.uint32(8)).astype(">u4").view(np.uint8).reshape(-1, 4)[:, 1:]
+    return np.uint32(len(f)).tobytes() + three.tobytes() + (np.minimum(n, 65535).astype(np.uint16).tobytes() if (n > 1).any() else b"")
+
+
+def unpacked(data: bytes) -> tuple[np.ndarray, np.ndarray]:
+    m = int(np.frombuffer(data, np.uint32, 1)[0])
+    four = np.zeros((m, 4), np.uint8)
+    four[:, 1:] = np.frombuffer(data, np.uint8, 3 * m, 4).reshape(m, 3)
+    n = np.frombuffer(data, np.uint16, m, 4 + 3 * m) if len(data) > 4 + 3 * m else np.ones(m, np.uint16)
+    return four.view(">u4").ravel().astype(np.uint32), n
+
+
+GROUP = 1000
 
 
 def verified_pairs(docs: DataFrame, pairs: DataFrame, idf: np.ndarray, threshold: float) -> DataFrame:
     """The pairs with at least the threshold of weighted Jaccard similarity: (a, b, similarity).
 
-    The shingles of b, and once those of a, travel to a.
+    The shingles of b, and those of a once for each GROUP of its partners, travel to a.
     """
-    asked = pairs.select(F.col("b").alias("doc_id"), F.col("a").alias("hub")).unionByName(pairs.select(F.col("a").alias("doc_id"), F.col("a").alias("hub")).distinct())
-    texts = docs.where("doc_id is not null").select("doc_id", F.lit(None).cast("bigint").alias("hub"), "text")
+    parts = pairs.groupBy("a").agg(F.ceil(F.count("*") / GROUP).alias("parts"))
+    placed = pairs.join(parts, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("parts")).cast("int").alias("part"))
+    asked = placed.select(F.col("b").alias("doc_id"), F.col("a").alias("hub"), "part").unionByName(placed.select(F.col("a").alias("doc_id"), F.col("a").alias("hub"), "part").distinct())
+    texts = docs.where("doc_id is not null").select("doc_id", F.lit(None).cast("bigint").alias("hub"), F.lit(None).cast("int").alias("part"), "text")
     both = texts.unionByName(asked.withColumn("text", F.lit(None).cast("string"))).repartition("doc_id").sortWithinPartitions("doc_id", F.col("hub").asc_nulls_first())
+    empty = packed(np.zeros(0, np.uint32), np.zeros(0, np.int64))
 
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        have, vector = None, None
+        held, vector = None, None
         for b in batches:
             for part in K.slices(iter([b])):
                 ids, hubs = part.column("doc_id").to_numpy(), part.column("hub")
                 ask = np.asarray(hubs.is_valid())
                 own = np.flatnonzero(~ask)
                 # Texts that nobody asks for here are passed over; the last may be asked for in the next part.
-                wanted = np.zeros(len(own), bool)
                 if len(own):
                     nxt = np.minimum(own + 1, len(ids) - 1)
-                    wanted = (ask[nxt] & (ids[nxt] == ids[own])) | (own == len(ids) - 1)
-                own = own[wanted]
+                    own = own[(ask[nxt] & (ids[nxt] == ids[own])) | (own == len(ids) - 1)]
                 f, n, foff = shingles(part.column("text").take(pa.array(own)))
-                vectors = {int(ids[i]): (f[foff[k] : foff[k + 1]].tobytes(), n[foff[k] : foff[k + 1]].astype(np.uint32).tobytes()) for k, i in enumerate(own)}
+                have = {int(ids[i]): packed(f[foff[k] : foff[k + 1]], n[foff[k] : foff[k + 1]]) for k, i in enumerate(own)}
+                if held is not None and held not in have:
+                    have[held] = vector
                 asks = np.flatnonzero(ask)
                 if len(asks):
-                    if have is not None and have not in vectors:
-                        vectors[have] = vector
-                    got = [vectors.get(int(ids[i]), (b"", b"")) for i in asks]
-                    yield pa.RecordBatch.from_arrays([hubs.take(pa.array(asks)), pa.array(ids[asks]), pa.array([x[0] for x in got], pa.binary()), pa.array([x[1] for x in got], pa.binary())], ["a", "b", "f", "n"])
+                    rows = part.take(pa.array(asks))
+                    yield pa.RecordBatch.from_arrays([rows.column("hub"), rows.column("part"), rows.column("doc_id"), pa.array([have.get(int(i), empty) for i in ids[asks]], pa.binary())], ["a", "part", "b", "vector"])
                 last = int(ids[-1])
-                if last in vectors:
-                    have, vector = last, vectors[last]
-                elif have != last:
-                    have = vector = None
+                held, vector = (last, have[last]) if last in have else (None, None)
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hub, hf, hw = None, None, None
         for batch in batches:
             rows = []
-            for a, b, f, n in zip(*(batch.column(c).to_pylist() for c in ("a", "b", "f", "n")), strict=True):
-                f = np.frombuffer(f, np.uint32)
-                w = np.frombuffer(n, np.uint32) * idf[f >> np.uint32(32 - DF_BITS)].astype(np.float64)
+            for a, part, b, vector in zip(*(batch.column(c).to_pylist() for c in ("a", "part", "b", "vector")), strict=True):
+                f, n = unpacked(vector)
+                w = n * idf[f >> np.uint32(24 - DF_BITS)].astype(np.float64)
                 if a == b:
-                    hub, hf, hw = a, f, w
-                elif a == hub:
-                    s = similarity(hf, hw, f, w)
-                    if s >= threshold:
-                        rows.append((a, b, s))
+                    hub, hf, hw = (a, part), f, w
+                elif (a, part) == hub:
+                    x = similarity(hf, hw, f, w)
+                    if x >= threshold:
+                        rows.append((a, b, x))
             yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int64(), pa.int64(), pa.float64()))], ["a", "b", "similarity"])
 
-    sent = both.mapInArrow(send, "a bigint, b bigint, f binary, n binary")
-    return sent.repartition("a").sortWithinPartitions("a", "b").mapInArrow(compare, "a bigint, b bigint, similarity double")
+    sent = both.mapInArrow(send, "a bigint, part int, b bigint, vector binary")
+    return sent.repartition("a", "part").sortWithinPartitions("a", "part", "b").mapInArrow(compare, "a bigint, b bigint, similarity double")
 
 
 def similarity(f: np.ndarray, w: np.ndarray, g: np.ndarray, v: np.ndarray) -> float:
@@ -227,7 +304,7 @@ def components(edges: DataFrame) -> DataFrame:
         mark = new
 
 
-def near_duplicates(docs: DataFrame, *, bands: int = 20, rows: int = 3, threshold: float = 0.6) -> DataFrame:
+def near_duplicates(docs: DataFrame, *, bands: int = 24, rows: int = 4, threshold: float = 0.6) -> DataFrame:
     """Documents of which a copy stays: (doc_id, group_id, similarity), group_id the smallest doc_id of the group.
 
     similarity is the largest that was found for the document. Null and empty texts, and rows with a null doc_id,
@@ -235,7 +312,7 @@ def near_duplicates(docs: DataFrame, *, bands: int = 20, rows: int = 3, threshol
     """
     df, n = document_frequencies(docs)
     idf = idf_of(df, n)
-    pairs = K.checkpoint(candidate_pairs(docs, idf, bands, rows))
+    pairs = K.checkpoint(candidate_pairs(docs, idf, bands, rows, threshold))
     found = K.checkpoint(verified_pairs(docs, pairs, idf, threshold))
     best = found.select(F.col("a").alias("doc_id"), "similarity").unionByName(found.select(F.col("b").alias("doc_id"), "similarity")).groupBy("doc_id").agg(F.max("similarity").alias("similarity"))
     return components(found.select("a", "b")).join(best, "doc_id").select("doc_id", "group_id", F.round("similarity", 6).alias("similarity"))
