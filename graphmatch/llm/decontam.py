@@ -23,6 +23,7 @@ from graphmatch.llm import text as K
 NORM_BITS = 16
 SEGMENT = 16
 MAX_TERMS = 200_000
+LEAST = 0.02
 
 
 class Benchmark:
@@ -134,26 +135,26 @@ def sketch(docs: DataFrame, bench: Benchmark, weights: Weights, rank: int, seed:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen = term_filter(vocabulary)
-        seen_w = np.zeros(len(vocabulary), bool)
-        seen_w[idf > 0] = True
-        y, mass = np.zeros((len(vocabulary), width), np.float32), 0.0
+        keys, sums, mass = [np.zeros(0, np.int64)], [np.zeros(0)], 0.0
+        held = 0
         for part in K.slices(batches):
             h, woff = K.word_hashes(part.column("text"))
             soff, _ = segments(woff)
             row, col, val = matrix(h, soff, vocabulary, seen, idf, norm2)
-            if not len(row):
-                continue
             mass += float((val * val).sum())
-            cut = K.broken(row)
-            for lo in range(0, len(cut) - 1, 4096):  # so many rows at a time
-                c = cut[lo : lo + 4097]
-                a, b = c[0], c[-1]
-                latent = np.add.reduceat(omega[col[a:b]] * val[a:b, None], c[:-1] - a, 0)
-                back = np.repeat(latent, np.diff(c), 0) * val[a:b, None]
-                order = np.argsort(col[a:b], kind="stable")
-                oc = col[a:b][order]
-                oc_cut = K.broken(oc)
-                y[oc[oc_cut[:-1]]] += np.add.reduceat(back[order], oc_cut[:-1], 0)
+            k, v = products(row, col, val, len(vocabulary))
+            keys.append(k)
+            sums.append(v)
+            held += len(k)
+            if held > 4_000_000:
+                keys, sums = ([x] for x in summed(np.concatenate(keys), np.concatenate(sums)))
+                held = len(keys[0])
+        k, v = summed(np.concatenate(keys), np.concatenate(sums))
+        y = np.zeros((len(vocabulary), width), np.float32)
+        i, j = k // len(vocabulary), k % len(vocabulary)
+        for lo in range(0, len(k), 65536):
+            c = K.broken(i[lo : lo + 65536])
+            y[i[lo : lo + 65536][c[:-1]]] += np.add.reduceat(omega[j[lo : lo + 65536]] * v[lo : lo + 65536, None].astype(np.float32), c[:-1], 0)
         yield pa.RecordBatch.from_arrays([pa.array([y.tobytes()], pa.binary()), pa.array([mass])], ["y", "n"])
 
     y, mass = np.zeros((len(vocabulary), width), np.float64), 0.0
@@ -168,6 +169,27 @@ def sketch(docs: DataFrame, bench: Benchmark, weights: Weights, rank: int, seed:
     return q.astype(np.float32)
 
 
+def products(row: np.ndarray, col: np.ndarray, val: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """The entries (i * n + j, sum) of A'A of some rows of the matrix, from the pairs of entries in a row."""
+    cut = K.broken(row)
+    size = np.diff(cut)
+    reps = np.repeat(size, size)
+    left = np.repeat(np.arange(len(row)), reps)
+    first = np.repeat(np.repeat(cut[:-1], size), reps)
+    right = first + np.arange(len(left)) - np.repeat(np.cumsum(reps) - reps, reps)
+    return summed(col[left] * n + col[right], (val[left] * val[right]).astype(np.float64))
+
+
+def summed(keys: np.ndarray, values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys, ascending, with the sums of their values."""
+    if not len(keys):
+        return keys, values
+    order = np.argsort(keys, kind="stable")
+    keys = keys[order]
+    cut = K.broken(keys)[:-1]
+    return keys[cut], np.add.reduceat(values[order], cut)
+
+
 def tree_sum_float(parts: DataFrame) -> list:
     """As tree_sum, for one array of 32-bit floats y and a mass n."""
 
@@ -231,17 +253,17 @@ def compare(span: np.ndarray, item: np.ndarray, answer: int) -> tuple[float, flo
     return lcs(a, b) / len(a), lcs(a[answer:], b) / max(1, len(a) - answer)
 
 
-def leaks(docs: DataFrame, items: DataFrame, *, rank: int | None = None, cosine: float = 0.3, overlap: float = 0.6, answer: float = 0.5, max_share: float = 0.1) -> DataFrame:
+def leaks(docs: DataFrame, items: DataFrame, *, rank: int | None = None, cosine: float = 0.3, containment: float = 0.35, overlap: float = 0.6, answer: float = 0.5, max_share: float = 0.01) -> DataFrame:
     """Documents with a benchmark item in them: (doc_id, item_id, start_word, overlap, answer_overlap, cosine).
 
-    A passage is a candidate of an item when their cosine in the latent space reaches the threshold; the words around
-    it must then hold the share overlap of the item in order, and the share answer of its answer. One row a
+    A passage is a candidate of an item when their cosine in the latent space reaches the threshold, and it and its
+    neighbours have the share containment of what a whole copy of the item has there; the words around it must then hold the share overlap of the item in order, and the share answer of its answer. One row a
     document and item, with its best passage. rank is the number of items and 32 more, if not given. Null and
     empty texts, and items without words, give nothing; repeated rows give repeated results; a null doc_id
     stays null; ties go to the earlier passage. The benchmark has to fit the driver: beyond MAX_TERMS distinct words it is
     refused, and has to be given in parts. Three reads of the texts, none of them shuffled.
     """
-    finder = Finder(docs, items, rank, cosine, overlap, answer, max_share)
+    finder = Finder(docs, items, rank, cosine, containment, overlap, answer, max_share)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in K.slices(batches):
@@ -257,21 +279,29 @@ def leaks(docs: DataFrame, items: DataFrame, *, rank: int | None = None, cosine:
 class Finder:
     """The fitted latent space with the items in it."""
 
-    def __init__(self, docs: DataFrame, items: DataFrame, rank: int | None, cosine: float, overlap: float, answer: float, max_share: float):
+    def __init__(self, docs: DataFrame, items: DataFrame, rank: int | None, cosine: float, containment: float, overlap: float, answer: float, max_share: float):
         rows = [(r["item_id"], r["text"]) for r in items.select("item_id", "text").where("text is not null").distinct().orderBy("item_id", "text").limit(MAX_TERMS + 1).collect()]
         rows = [r for r in rows if re.search(r"[^\W_]", r[1])]
         self.bench = Benchmark(rows)
         if len(rows) > MAX_TERMS or len(self.bench.vocabulary) > MAX_TERMS:
             raise ValueError(f"the benchmark has more than {MAX_TERMS} items or distinct words; search it in parts")
-        self.cosine, self.overlap, self.answer = cosine, overlap, answer
+        self.cosine, self.containment, self.overlap, self.answer = cosine, containment, overlap, answer
         self.ready = bool(rows)
         if not self.ready:
             return
         terms, buckets, n = statistics(docs, self.bench)
         self.weights = Weights(terms, buckets, n, max_share)
         self.basis = sketch(docs, self.bench, self.weights, rank or len(rows) + 32)
-        latent = item_rows(self.bench, self.weights.idf) @ self.basis
-        self.items = (latent / np.maximum(np.sqrt((latent * latent).sum(1, keepdims=True)), 1e-9)).T.copy()
+        rows_b = item_rows(self.bench, self.weights.idf)
+        latent = rows_b @ self.basis
+        latent /= np.maximum(np.sqrt((latent * latent).sum(1, keepdims=True)), 1e-9)
+        # A term's inner product with each item in the latent space; what is under LEAST is left out.
+        near = self.basis @ latent.T
+        term, item = np.nonzero(np.abs(near) >= LEAST)
+        self.near_off = np.searchsorted(term, np.arange(len(self.bench.vocabulary) + 1))
+        self.near_item, self.near_value = item, near[term, item].astype(np.float64)
+        # What a whole copy of each item has.
+        self.whole = np.array([(near[np.searchsorted(self.bench.vocabulary, w), k] * self.weights.idf[np.searchsorted(self.bench.vocabulary, w)]).sum() for k, w in enumerate(self.bench.words)])
         # Items of common words only have no direction; they are compared wherever their words lie close.
         self.plain = [k for k, v in enumerate(np.abs(latent).sum(1)) if not v]
 
@@ -287,32 +317,31 @@ class Finder:
         seen = term_filter(vocabulary)
         i, j = benchmark_terms(h, vocabulary, seen)
         mass = segment_mass(h, soff, self.weights.norm2)
-        keep = idf[j] > 0
-        wi, wj = i[keep], j[keep]
-        seg = np.searchsorted(soff, wi, "right") - 1
-        own = np.bincount(seg, idf[wj].astype(np.float64) ** 2, len(soff) - 1)
         best: dict[tuple[int, int], tuple] = {}
-        # Windows of one to four segments; what a window has of the benchmark bounds its cosine from above.
+        # Inner products of the segments with the items, where they are not zero.
+        count = self.near_off[j + 1] - self.near_off[j]
+        at = np.repeat(self.near_off[j] - np.cumsum(count) + count, count) + np.arange(count.sum())
+        seg = np.repeat(np.searchsorted(soff, i, "right") - 1, count)
+        key, dot = summed(self.near_item[at] * len(sdoc) + seg, np.repeat(idf[j].astype(np.float64), count) * self.near_value[at])
+        item, seg = key // max(1, len(sdoc)), key % max(1, len(sdoc))
+        total, part = np.cumsum(np.append(0, mass)), np.cumsum(np.append(0, dot))
+        first, end = np.searchsorted(sdoc, np.arange(len(woff) - 1)), np.searchsorted(sdoc, np.arange(len(woff) - 1), "right")
+        base = item * len(sdoc)
+
+        def within(lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+            """What the segments lo to hi have of the item."""
+            return part[np.searchsorted(key, base + hi)] - part[np.searchsorted(key, base + lo)]
+
+        lo, hi = np.maximum(seg - 1, first[sdoc[seg]]), np.minimum(seg + 6, end[sdoc[seg]])
+        has = within(lo, hi) >= self.containment * self.whole[item]
+        cos, wide = np.full(len(key), -1.0), np.ones(len(key), np.int64)
         for width in (1, 2, 4):
-            if width > len(sdoc):
-                break
-            last = len(sdoc) - width
-            total, part = np.cumsum(np.append(0, mass)), np.cumsum(np.append(0, own))
-            a = np.arange(last + 1)
-            w_mass, w_own = total[a + width] - total[a], part[a + width] - part[a]
-            ok = (sdoc[a] == sdoc[a + width - 1]) & (w_own > 1e-6) & (w_own >= self.cosine**2 * w_mass * 0.999)
-            a = a[ok]
-            for lo in range(0, len(a), 2048):
-                s = a[lo : lo + 2048]
-                first, end = np.searchsorted(wi, soff[s]), np.searchsorted(wi, soff[s + width])
-                size = end - first
-                at = np.repeat(first - np.append(0, np.cumsum(size)[:-1]), size) + np.arange(size.sum())
-                t = wj[at]
-                z = np.add.reduceat(self.basis[t] * idf[t][:, None], np.append(0, np.cumsum(size)[:-1]), 0)
-                norm = np.sqrt(np.maximum(total[s + width] - total[s], 1e-9))
-                cos = (z @ self.items) / norm[:, None]
-                for r, k in zip(*np.nonzero(cos >= self.cosine), strict=True):
-                    self.check(best, h, woff, sdoc, soff, int(s[r]), width, int(k), float(cos[r, k]))
+            to = np.minimum(seg + width, end[sdoc[seg]])
+            c = within(seg, to) / np.sqrt(np.maximum(total[to] - total[seg], 1e-9))
+            wide = np.where(c > cos, to - seg, wide)
+            cos = np.maximum(cos, c)
+        for r in np.flatnonzero(has & (cos >= self.cosine)):
+            self.check(best, h, woff, sdoc, soff, int(seg[r]), int(wide[r]), int(item[r]), float(cos[r]))
         for k in self.plain:
             self.check_plain(best, h, woff, sdoc, soff, k)
         return [(d, self.bench.ids[k], *v[1]) for (d, k), v in sorted(best.items()) if v[1]]
@@ -348,7 +377,7 @@ class Finder:
 
 def without_leaks(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
     """The documents less those with a benchmark item in them; columns as they came, no shuffle. Null and empty texts stay."""
-    o = {"rank": None, "cosine": 0.3, "overlap": 0.6, "answer": 0.5, "max_share": 0.1} | options
+    o = {"rank": None, "cosine": 0.3, "containment": 0.35, "overlap": 0.6, "answer": 0.5, "max_share": 0.01} | options
     finder = Finder(docs, items, **o)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

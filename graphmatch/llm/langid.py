@@ -163,7 +163,7 @@ def label_spans(docs: DataFrame, model: tuple[list[str], np.ndarray], *, penalty
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in K.slices(batches):
+        for part in K.slices(batches, limit=4 << 20):  # a step of the Viterbi pass costs the same for few texts and for many
             data, off = K.flat(part.column("text"))
             s, e, woff = K.spans(K.word_mask(data), off)
             names, score = word_scores(data, s, e, model, floor)

@@ -16,7 +16,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 U64 = np.uint64
-SLICE_BYTES = 2 << 20
+SLICE_BYTES = 1 << 19
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -68,23 +68,28 @@ def slices(batches: Iterator[pa.RecordBatch], column: str = "text", limit: int =
             at = to
 
 
+def high(data: np.ndarray, least: int) -> np.ndarray:
+    """Places, but the last, of bytes of this value or more."""
+    return np.flatnonzero(data[:-1] >= least) if len(data) > 1 else np.zeros(0, np.int64)
+
+
 def fold(data: np.ndarray) -> np.ndarray:
     """Lower case without a change of length: ASCII, Latin-1, Greek and Cyrillic capitals."""
     t = np.arange(256, dtype=np.uint8)
     t[65:91] += 32
     out = t[data]
-    if not len(data) or data.max() < 0x80:
+    at = high(data, 0xC3)
+    if not len(at):
         return out
-    lead, tail = data[:-1], data[1:]
-    i = np.flatnonzero((lead == 0xC3) & (tail >= 0x80) & (tail <= 0x9E) & (tail != 0x97))
+    lead, tail = data[at], data[at + 1]
+    i = at[(lead == 0xC3) & (tail >= 0x80) & (tail <= 0x9E) & (tail != 0x97)]
     out[i + 1] += 0x20
-    for first, base, low, high, end in ((0xCE, 0xCF, 0x91, 0x9F, 0xA9), (0xD0, 0xD1, 0x90, 0x9F, 0xAF)):
-        at = np.flatnonzero(lead == first)
-        if len(at):
-            v = tail[at]
-            i = at[(v >= low) & (v <= high)]
+    for first, base, low, top, end in ((0xCE, 0xCF, 0x91, 0x9F, 0xA9), (0xD0, 0xD1, 0x90, 0x9F, 0xAF)):
+        own = lead == first
+        if own.any():
+            i = at[own & (tail >= low) & (tail <= top)]
             out[i + 1] += 0x20
-            i = at[(v > high) & (v <= end)]
+            i = at[own & (tail > top) & (tail <= end)]
             out[i] = base
             out[i + 1] -= 0x20
     return out
@@ -98,11 +103,12 @@ def word_mask(data: np.ndarray) -> np.ndarray:
     t = np.zeros(256, bool)
     t[48:58] = t[65:91] = t[97:123] = t[128:] = True
     m = t[data]
-    if len(data) > 1 and data.max() >= 0xC2:
-        lead, tail = data[:-1], data[1:]
-        i = np.flatnonzero((lead == 0xC2) & (tail < 0xC0))
+    at = high(data, 0xC2)
+    if len(at):
+        lead, tail = data[at], data[at + 1]
+        i = at[(lead == 0xC2) & (tail < 0xC0)]
         m[i] = m[i + 1] = False
-        i = np.flatnonzero(((lead == 0xE2) & (tail == 0x80)) | ((lead == 0xE3) & (tail == 0x80)))
+        i = at[((lead == 0xE2) | (lead == 0xE3)) & (tail == 0x80)]
         for k in range(3):
             m[np.minimum(i + k, len(m) - 1)] = False
     return m
@@ -141,14 +147,37 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return store["powers"]
 
 
+LONG_SPAN = 64
+
+
 def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """A 64-bit hash of each span of the bytes."""
+    """A 64-bit hash of each span of the bytes: eight bytes a step, and for spans over LONG_SPAN a polynomial."""
     if not len(starts):
         return np.zeros(0, U64)
-    up, down = powers(len(data) + 1)
-    total = np.zeros(len(data) + 1, U64)
-    np.cumsum(byte_codes()[data] * up[: len(data)], out=total[1:])
-    return mix((total[ends] - total[starts]) * down[starts] + (ends - starts).astype(U64))
+    n = ends - starts
+    h = n.astype(U64) * U64(BASE)
+    padded = np.zeros(len(data) + 8, np.uint8)
+    padded[: len(data)] = data
+    eight = np.ndarray(len(data) + 1, "<u8", padded, strides=(1,))
+    keep = np.array([(1 << (8 * k)) - 1 for k in range(9)], U64)
+    live = np.flatnonzero((n > 0) & (n <= LONG_SPAN)) if (n <= 0).any() or n.max() > LONG_SPAN else np.arange(len(n))
+    done = 0
+    while len(live):
+        left = n[live] - done
+        v = eight[starts[live] + done] & keep[np.minimum(left, 8)]
+        v += h[live]
+        v *= U64(0xBF58476D1CE4E5B9)
+        v ^= v >> U64(32)
+        h[live] = v * U64(0x94D049BB133111EB)
+        done += 8
+        live = live[left > 8]
+    big = np.flatnonzero(n > LONG_SPAN)
+    if len(big):
+        up, down = powers(len(data) + 1)
+        total = np.zeros(len(data) + 1, U64)
+        np.cumsum(byte_codes()[data] * up[: len(data)], out=total[1:])
+        h[big] += (total[ends[big]] - total[starts[big]]) * down[starts[big]]
+    return mix(h)
 
 
 def word_hashes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
