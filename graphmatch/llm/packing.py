@@ -75,14 +75,15 @@ def best_fit(sizes: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray]:
 
 def pack_part(t: pa.Table, capacity: int, number: int) -> pa.RecordBatch:
     """One partition packed; certified says whether its bins are as few as the bound asks."""
-    doc, piece, size = (t.column(c).to_numpy() for c in ("doc_id", "piece", "size"))
-    order = np.lexsort((piece, doc))
-    doc, piece, size = doc[order], piece[order], size[order]
+    ids = t.column("doc_id").combine_chunks()
+    doc, piece, size = np.asarray(ids.fill_null(-1)), t.column("piece").to_numpy(), t.column("size").to_numpy()
+    order = np.lexsort((piece, doc, np.asarray(ids.is_null())))
+    piece, size, doc = piece[order], size[order], ids.take(pa.array(order))
     where, used = best_fit(size, capacity)
     certified = len(used) <= lower_bound(size, capacity)
     n = len(doc)
     return pa.RecordBatch.from_arrays(
-        [pa.array(np.full(n, number, np.int32)), t.column("part").combine_chunks(), pa.array(where), pa.array(doc), pa.array(piece.astype(np.int32)), pa.array(size.astype(np.int32)), pa.array(used[where].astype(np.int32)), pa.array(np.full(n, certified))],
+        [pa.array(np.full(n, number, np.int32)), t.column("part").combine_chunks(), pa.array(where), doc, pa.array(piece.astype(np.int32)), pa.array(size.astype(np.int32)), pa.array(used[where].astype(np.int32)), pa.array(np.full(n, certified))],
         ["round", "part", "bin", "doc_id", "piece", "size", "used", "certified"],
     )
 
