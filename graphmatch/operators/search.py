@@ -20,19 +20,13 @@ from graphmatch.functions.labels import W0
 from graphmatch.operators import candidates as C
 from graphmatch.operators.index import Indexes, build_indexes
 from graphmatch.operators.paths import edge_pairs, reduce_candidates
+from graphmatch.operators.state import keep
 from graphmatch.query import Batch, QueryGraph, check
 from graphmatch.sources.ingest import Graph
 
 MATCH = "query_id int, rank int, score double, nodes array<bigint>"
 
 
-def keep(df: DataFrame) -> DataFrame:
-    """Materialised, with the lineage cut where a checkpoint folder is set; else cached, to be recomputed at a loss."""
-    if df.sparkSession.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        return df.checkpoint()
-    return df.persist()
-
-
 @dataclass(frozen=True)
 class Space:
     """What a batch of queries searches: candidates with signatures, and edge pairs."""
@@ -291,8 +285,8 @@ def propagate(s: Space, *, eps: float = 1e-6, max_iter: int = 20, semiring: str
 class Local:
     """Candidates (by query node, node: weight) and pairs (by edge, node of a: node of b: weight) of one query."""
 
-    def __init__(self, q: QueryGraph, cands: dict[int, dict[int, float]], pairs: dict[int, dict[int, dict[int, float]]]):
-        self.q, self.cands, self.pairs = q, cands, pairs
+    def __init__(self, q: QueryGraph, cands: dict[int, dict[int, float]], pairs: dict[int, dict[int, dict[int, float]]], sigs: dict[int, dict[int, int]] | None = None):
+        self.q, self.cands, self.pairs, self.sigs = q, cands, pairs, sigs or {}
         self.near = q.neighbours()
         self.reverse = {}
         for e, rows in pairs.items():
@@ -301,7 +295,7 @@ class Local:
                 for b, w in bs.items():
                     back.setdefault(b, {})[a] = w
             self.reverse[e] = back
-        self.rounds = 0
+        self.rounds = self.visited = self.opened = 0
 
     def across(self, e: int, v: int) -> dict[int, dict[int, float]]:
         """Of an edge, from nodes of its end v."""
@@ -396,21 +390,158 @@ class Local:
         return sorted(out, key=lambda x: (-x[0], x[1]))
 
 
+    def matches(self, k: int | None, groups: dict[int, set[int]] | None, best: list[tuple[float, tuple[int, ...]]], most: list[float]) -> None:
+        """Adds the matches (of the groups) to best, kept sorted and k long; with k, branches that can't reach the k-th are left."""
+        order = join_order(self.q)
+        place = {n.qv: i for i, n in enumerate(self.q.nodes)}
+        chosen: dict[int, int] = {}
+
+        def go(i: int, score: float) -> None:
+            if i == len(order):
+                nodes = [0] * len(order)
+                for v, n in chosen.items():
+                    nodes[place[v]] = n
+                best.append((round(score, 9), tuple(nodes)))
+                if k and len(best) >= 4 * k + 64:
+                    best.sort(key=lambda x: (-x[0], x[1]))
+                    del best[k:]
+                    kth[0] = best[-1][0]
+                return
+            if k and len(best) >= k and score + most[i] < kth[0] - 1e-9:
+                return
+            v, edges = order[i]
+            if edges:
+                e = edges[0]
+                x = self.q.edges[e]
+                options = self.across(e, x.a if x.b == v else x.b).get(chosen[x.a if x.b == v else x.b], {})
+            else:
+                options = self.cands[v]
+            for n in options:
+                if n not in self.cands[v] or groups and n not in groups[v]:
+                    continue
+                self.visited += 1
+                more = self.cands[v][n]
+                for e in edges:
+                    x = self.q.edges[e]
+                    w = self.across(e, x.a if x.b == v else x.b).get(chosen[x.a if x.b == v else x.b], {}).get(n)
+                    if w is None:
+                        break
+                    more += w
+                else:
+                    chosen[v] = n
+                    go(i + 1, score + more)
+                    del chosen[v]
+
+        kth = [best[k - 1][0] if k and len(best) >= k else -math.inf]
+        go(0, 0.0)
+        best.sort(key=lambda x: (-x[0], x[1]))
+        if k:
+            del best[k:]
+
+    def all_matches(self, k: int) -> list[tuple[float, tuple[int, ...]]]:
+        """By enumeration of all matches."""
+        best: list[tuple[float, tuple[int, ...]]] = []
+        self.matches(None, None, best, [])
+        return best[:k]
+
+    def sketched(self, k: int) -> list[tuple[float, tuple[int, ...]]]:
+        """By regions of the sketch, in the order of their bounds, until the k-th match beats the next bound."""
+        groups: dict[int, dict[int, set[int]]] = {}
+        nodes: dict[int, dict[int, float]] = {}
+        for v, c in self.cands.items():
+            for n, w in c.items():
+                g = self.sigs[v][n]
+                groups.setdefault(v, {}).setdefault(g, set()).add(n)
+                nodes.setdefault(v, {})[g] = max(w, nodes.get(v, {}).get(g, -math.inf))
+        edges: dict[int, dict[tuple[int, int], float]] = {}
+        for e, rows in self.pairs.items():
+            x, es = self.q.edges[e], edges.setdefault(e, {})
+            sa, sb = self.sigs[x.a], self.sigs[x.b]
+            for a, bs in rows.items():
+                ga = sa.get(a)
+                for b, w in bs.items():
+                    key = (ga, sb.get(b))
+                    if w > es.get(key, -math.inf):
+                        es[key] = w
+        order = join_order(self.q)
+        best: list[tuple[float, tuple[int, ...]]] = []
+        for bound, region in regions(self.q, {n.qv: nodes.get(n.qv, {}) for n in self.q.nodes}, edges):
+            if len(best) >= k and best[k - 1][0] > round(bound, 9):
+                break
+            self.opened += 1
+            most = [0.0] * (len(order) + 1)
+            for i in range(len(order) - 1, -1, -1):
+                v, es = order[i]
+                most[i] = most[i + 1] + nodes[v][region[v]] + sum(edges[e][region[self.q.edges[e].a], region[self.q.edges[e].b]] for e in es)
+            self.matches(k, {v: groups[v][g] for v, g in region.items()}, best, most)
+        return best
+
+
+GROUPED = {"sketch": lambda x, k: x.sketched(k), "exhaustive": lambda x, k: x.all_matches(k), "direct": lambda x, k: x.kbest(k)}
+TIMED = MATCH + ", seconds double, candidates bigint, pairs bigint, visited bigint, regions_opened bigint, propagations bigint"
+
+
+def search_grouped(s: Space, method: str = "sketch") -> DataFrame:
+    """A batch of queries, each in one group on one core, with its time and work: (query_id, rank, score, nodes, seconds, ...).
+
+    For queries whose reduced candidates fit a process; a query without a match has one row with a null rank.
+    """
+    queries, run_one = s.batch.queries, GROUPED[method]
+
+    def run(frame: pd.DataFrame) -> pd.DataFrame:
+        import time
+
+        i = int(frame["query_id"].iloc[0])
+        x = local_of(queries[i], frame)
+        began = time.perf_counter()
+        found = run_one(x, queries[i].k)
+        took = time.perf_counter() - began
+        work = {"seconds": took, "candidates": sum(map(len, x.cands.values())), "pairs": int((frame["kind"] == 1).sum()), "visited": x.visited, "regions_opened": x.opened, "propagations": x.rounds}
+        rows = found or [(None, [])]
+        return pd.DataFrame({"query_id": i, "rank": pd.array([r + 1 for r in range(len(found))] or [None], dtype="Int32"), "score": [r[0] for r in rows], "nodes": [list(r[1]) for r in rows], **work})
+
+    return grouped(s).groupBy("query_id").applyInPandas(run, TIMED)
+
+
+def pool_grouped(s: Space, limit: int) -> DataFrame:
+    """(query_id, nodes, sigs): the best limit matches of each query, each query enumerated in one group."""
+    queries = s.batch.queries
+
+    def run(frame: pd.DataFrame) -> pd.DataFrame:
+        i = int(frame["query_id"].iloc[0])
+        x = local_of(queries[i], frame)
+        found = x.all_matches(limit)
+        qvs = [n.qv for n in queries[i].nodes]
+        sigs = [[x.sigs[v][n] for v, n in zip(qvs, m, strict=True)] for _, m in found]
+        return pd.DataFrame({"query_id": pd.Series([i] * len(found), dtype="int32"), "nodes": pd.Series([list(m) for _, m in found], dtype=object), "sigs": pd.Series(sigs, dtype=object)})
+
+    return grouped(s).groupBy("query_id").applyInPandas(run, "query_id int, nodes array<bigint>, sigs array<bigint>")
+
+
+def reweigh(s: Space, weights: dict[str, float]) -> Space:
+    """The same candidates and pairs under other weights; nothing is searched again."""
+    from graphmatch.operators.paths import hop_weight
+
+    shown = F.when(F.col("implicit"), hop_weight("implicit", weights)).otherwise(hop_weight("hop", weights) + F.col("named") * F.lit(float(weights.get("rel_identity", 0.0))))
+    return Space(s.batch, s.cands.withColumn("f", C.weight_sum(F.col("sig"), weights)), s.pairs.withColumn("f_e", F.round(shown, 9)))
+
+
 def local_of(q: QueryGraph, frame: pd.DataFrame) -> Local:
-    """From rows (kind, v, n, m, w): candidates have kind 0, pairs kind 1 with v their edge."""
+    """From rows (kind, v, n, m, w): candidates have kind 0 and m their signature, pairs kind 1 with v their edge."""
     cands: dict[int, dict[int, float]] = {n.qv: {} for n in q.nodes}
+    sigs: dict[int, dict[int, int]] = {n.qv: {} for n in q.nodes}
     pairs: dict[int, dict[int, dict[int, float]]] = {e: {} for e in range(len(q.edges))}
     for kind, v, n, m, w in zip(frame["kind"], frame["v"], frame["n"], frame["m"], frame["w"], strict=True):
         if kind == 0:
-            cands[v][n] = w
+            cands[v][n], sigs[v][n] = w, m
         else:
             pairs[v].setdefault(n, {})[m] = w
-    return Local(q, cands, pairs)
+    return Local(q, cands, pairs, sigs)
 
 
 def grouped(s: Space) -> DataFrame:
     """Candidates and pairs of all queries as one table, for a group a query."""
-    c = s.cands.select("query_id", F.lit(0).alias("kind"), F.col("qv").alias("v"), F.col("node_id").alias("n"), F.lit(-1).cast("bigint").alias("m"), F.col("f").alias("w"))
+    c = s.cands.select("query_id", F.lit(0).alias("kind"), F.col("qv").alias("v"), F.col("node_id").alias("n"), F.col("sig").alias("m"), F.col("f").alias("w"))
     p = s.pairs.select("query_id", F.lit(1).alias("kind"), F.col("qe").alias("v"), F.col("a").alias("n"), F.col("b").alias("m"), F.col("f_e").alias("w"))
     return c.unionByName(p)
 
@@ -422,7 +553,7 @@ def direct_propagation(s: Space, *, eps: float = 1e-6, max_iter: int = 20) -> Da
     def run(frame: pd.DataFrame) -> pd.DataFrame:
         i = int(frame["query_id"].iloc[0])
         found = local_of(queries[i], frame).kbest(queries[i].k, eps, max_iter)
-        return pd.DataFrame({"query_id": i, "rank": range(1, len(found) + 1), "score": [x[0] for x in found], "nodes": [list(x[1]) for x in found]})
+        return pd.DataFrame({"query_id": pd.Series([i] * len(found), dtype="int32"), "rank": pd.Series(range(1, len(found) + 1), dtype="int32"), "score": pd.Series([x[0] for x in found], dtype=float), "nodes": pd.Series([list(x[1]) for x in found], dtype=object)})
 
     return grouped(s).groupBy("query_id").applyInPandas(run, MATCH)
 

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import os
-import tempfile
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -13,11 +11,11 @@ from graphmatch.functions import labels as L
 from graphmatch.functions import semantic
 from graphmatch.operators import candidates as C
 from graphmatch.operators import index as I
-from graphmatch.operators import paths as P
 from graphmatch.operators import search as S
+from graphmatch.operators.state import scratch
 from graphmatch.plans import oracle as O
 from graphmatch.query import Batch, QueryGraph, connect, keyword_query, make, parse_query
-from graphmatch.sources.ingest import SHIFT, graph_ctes, load_graph
+from graphmatch.sources.ingest import graph_ctes, load_graph
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -176,16 +174,6 @@ def idx_partition_counts(spark: SparkSession, sf: str) -> DataFrame:
     return I.partition_counts(I.string_postings(load_graph(spark, sf).nodes))
 
 
-def scratch(spark: SparkSession, name: str) -> str:
-    """A new folder beside the shared checkpoint folder; a local one only where none is set, as in tests."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if base:
-        import uuid
-
-        return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
-    return os.path.join(tempfile.mkdtemp(), name)
-
-
 @query("idx_size")
 def idx_size(spark: SparkSession, sf: str) -> DataFrame:
     return I.timed_build(load_graph(spark, sf), scratch(spark, "index"))
@@ -227,12 +215,12 @@ SEARCHES: dict[str, tuple[QueryGraph, dict]] = {
     "topk_tree6": (make([("order", "order"), ("customer", "customer"), ("nation", "nation"), "ME", "r. plate", "BUILDING"], [(0, 1), (1, 2), (2, 3), (0, 4), (1, 5)], k=20), {}),
     "topk_triangle": (make([("plate", "part"), ("1998-10", "order"), ("supplier", "supplier")], [(0, 1), (1, 2), (0, 2)], k=20), {}),
     "topk_cycle4": (make([("supplier", "supplier"), ("nation", "nation"), ("customer", "customer"), ("1998-10", "order")], [(0, 1), (1, 2), (2, 3), (3, 0)], k=20), {}),
-    "topk_keyword2": (keyword_query(["ASIA", "NATION_3"], k=20), {"d": 2}),
+    "topk_keyword2": (keyword_query(["EUROPE", "NATION_3"], k=20), {"d": 2}),
     "topk_partial": (connect(make([("red gear", "part"), ("1998-10", "order"), ("customer", "customer"), ("NATION_7", "nation")], [(0, 1), (2, 3)], k=20)), {"d": 2}),
     "topk_path_edge": (make([("1998-10", "order"), ("NATION_3", "nation")], [(0, 1)], k=20), {"d": 2}),
     "topk_injective": (make([("plate", "part"), ("1998-10", "order"), ("gear", "part")], [(0, 1), (1, 2)], k=20), {"injective": True}),
     "score_typed": (make([("BUILDING", "segment"), ("customer", "customer")], [(0, 1)], k=20), {}),
-    "score_implicit": (connect(make([("ASIA", "region"), ("NATION_3", "nation")], k=20)), {"d": 2}),
+    "score_implicit": (connect(make([("EUROPE", "region"), ("NATION_3", "nation")], k=20)), {"d": 2}),
 }
 
 
@@ -264,10 +252,6 @@ def base_naive(spark: SparkSession, sf: str) -> DataFrame:
     return flat(S.search(load_graph(spark, sf), Batch({0: q}), method="naive"), q)
 
 
-_SAME = "CASE WHEN " + " AND ".join(f"(c{n.qv}.sig & 1) = 1" for n in SEARCHES["topk_chain2"][0].nodes) + " THEN 1 ELSE 0 END"
-IDENTICAL = make([("old plate", "part"), ("order", "order")], [(0, 1)], k=20)
-
-
 @query("identical_first", O.match_sql(make(["plate"], k=20)))
 def identical_first(spark: SparkSession, sf: str) -> DataFrame:
     q = make(["plate"], k=20)
@@ -352,7 +336,5 @@ ENTRY = make(["r. plate", ("order", "order"), ("customer", "customer"), "BUILDIN
 
 @query("entry_tree", O.match_sql(ENTRY))
 def entry_tree(spark: SparkSession, sf: str) -> DataFrame:
-    return flat(S.tree_search(S.space(Batch({0: ENTRY}), load_graph(spark, sf), hold=False)), ENTRY)
-
+    return flat(S.tree_search(S.space(Batch({0: ENTRY}), load_graph(spark, sf))), ENTRY)
 
-_ = (P, SHIFT)
