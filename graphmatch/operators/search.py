@@ -334,9 +334,9 @@ class Local:
             belief = now
             if same or any(not b for b in belief.values()):
                 break
-        return self.decode(belief)
+        return self.decode(belief, msg)
 
-    def decode(self, belief: dict[int, dict[int, float]]) -> tuple[float, tuple[int, ...]] | None:
+    def decode(self, belief: dict[int, dict[int, float]], msg: dict[tuple[int, int], dict[int, float]]) -> tuple[float, tuple[int, ...]] | None:
         """From each node's beliefs a match, walking outwards with what the edges allow; the first that holds together."""
         order = join_order(self.q)
         chosen: dict[int, int] = {}
@@ -352,7 +352,14 @@ class Local:
                 ok = self.across(e, other).get(chosen[other], {})
                 options = {n: b for n, b in options.items() if n in ok}
             def worth(n: int) -> float:
-                return belief[v][n] + sum(self.across(e, v)[n][chosen[o]] for e in edges for o in [self.q.edges[e].a if self.q.edges[e].b == v else self.q.edges[e].b])
+                # What a placed neighbour's message promised is replaced by what the edge to its chosen node is worth.
+                total = belief[v][n]
+                for e in edges:
+                    x = self.q.edges[e]
+                    o = x.a if x.b == v else x.b
+                    total += self.across(e, v)[n][chosen[o]] - msg[o, v][n]
+                return total
+
             for n in sorted(options, key=lambda n: (-round(worth(n), 9), n)):
                 chosen[v] = n
                 if go(i + 1):
