@@ -405,7 +405,7 @@ def date_functions(spark, sf):
 # Python functions, where built-in ones do not reach
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def soundex_udf(x: pd.Series) -> pd.Series:
     codes = {c: d for d, cs in enumerate(("bfpv", "cgjkqsxz", "dt", "l", "mn", "r"), 1) for c in cs}
 
@@ -432,7 +432,7 @@ def udf_plugin_soundex(spark, sf):
     return p.where((soundex_udf("w") == "R300") & (F.soundex("w") == "R300")).select("p_partkey", "w")
 
 
-@F.udtf(returnType="tf string, key string")
+@F.udtf(returnType=T.StructType([T.StructField("tf", T.StringType()), T.StructField("key", T.StringType())]))
 class ExpandLabel:
     """The transformations of one label, as rows."""
 
