@@ -27,7 +27,7 @@ LEXICON = (
     "gilipollas pendejo cabron hijoputa mierda imbecil"
 ).split()
 #: Ordinary words within one edit of a term.
-ORDINARY = frozenset("idiom idioms lover lovers loses lose loosen crown crowns clow clone filch crap. vermin. parasites parasitic bitcoin batch trace trashy whole where chore shore short dumps sluts shut crab twit".split())
+ORDINARY = frozenset("idiom idioms lover lovers loses lose loosen crown crowns clow clone filch verein vereine parasites parasitic bitcoin batch trace trashy whole where chore shore short dumps sluts shut crab twit".split())
 QUOTING = frozenset("said says say saying wrote writes quote quoted quotes quoting called calling word words term terms phrase insult insults sagte schrieb zitat wort nannte dit disait mot citation insulte dijo escribió palabra cita insulto".split())
 ADDRESS = frozenset("you your youre yourself u ur du dich dir dein tu te toi vous ton votre tú usted eres vosotros".split())
 LEET = str.maketrans("0134578@$!", "oieastbasi")
@@ -239,11 +239,14 @@ def score_texts(column: pa.Array, machine: tuple, terms: list[str], window: int,
             words[n] = raw[s[i] - off[d] : e[i] - off[d]].decode("utf-8", "replace").lower()
         quoted = [False] * len(close)
         lines: dict[int, list[tuple[int, int]]] = {}
-        n_wrong = 0
-        for h, ed in zip(w[a:b], edits[a:b], strict=True):
+        n_wrong, near_misses = 0, set()
+        for h, ed, tm in zip(w[a:b], edits[a:b], term[a:b].tolist(), strict=True):
             word = words[place[int(h)]]
-            if ed and (word in ORDINARY or any(c.isdigit() for c in word) and sum(c.isalpha() for c in word) < 2):
+            # A near miss that a text repeats is likely its own word: it counts once, so that two terms are needed.
+            if ed and (tm in near_misses or word in ORDINARY or any(c.isdigit() for c in word) and sum(c.isalpha() for c in word) < 2):
                 continue
+            if ed:
+                near_misses.add(tm)
             at = int(s[h] - off[d])
             first = raw.rfind(b"\n", 0, at) + 1
             if first not in lines:
@@ -286,7 +289,7 @@ THRESHOLD = 1.0
 
 
 def rejected(docs: DataFrame, *, threshold: float = THRESHOLD, **options) -> DataFrame:
-    """The texts whose score reaches the threshold: one plain insult, or two misspelt ones close together."""
+    """The texts whose score reaches the threshold: one plain insult, or misspellings of two terms close together."""
     return assess(docs, **options).where(f"score >= {threshold}")
 
 

@@ -64,11 +64,11 @@ def test_automaton_accepts_what_edit_distance_does():
 
 
 def test_toxicity_separates_quotation_from_abuse(spark):
-    rows = [(1, "you are an idiot"), (2, 'he said "idiot" and was wrong'), (3, "a stup1d, w0rthless thing"), (4, "the closer clown of trousers"), (5, "stuipd and pathetc people"), (6, "nothing here"), (7, 'the word "moron" is an insult'), (8, "idiom"), (9, "st*pid you m0ron")]
+    rows = [(1, "you are an idiot"), (2, 'he said "idiot" and was wrong'), (3, "a stup1d, w0rthless thing"), (4, "the closer clown of trousers"), (5, "stuipd and pathetc people"), (6, "nothing here"), (7, 'the word "moron" is an insult'), (8, "idiom"), (10, "whre whre whre the whre"), (9, "st*pid you m0ron")]
     got = {r["doc_id"] for r in toxicity.rejected(docs_of(spark, rows)).collect()}
     assert got == {1, 3, 4, 5, 9}
     left = {r["doc_id"] for r in toxicity.without_toxic(docs_of(spark, rows)).collect()}
-    assert left == {2, 6, 7, 8}
+    assert left == {2, 6, 7, 8, 10}
 
 
 def test_toxicity_finds_the_labelled(spark):
