@@ -13,12 +13,18 @@ from graphmatch.query import Batch, plain, related, string_keys
 from graphmatch.sources.ingest import Graph
 
 
+MAX_LITERALS = 1000
+
+
 def lookup(batch: Batch, indexes: Indexes, library: list[str] | None = None) -> DataFrame:
     """(query_id, qv, node_id, feature): one row for each transformation and attribute that holds. Query keys are broadcast:
     they are a few dozen for each query node, whatever the graph's size."""
     spark = indexes.postings.sparkSession
     keys = batch.keys(spark, library)
-    strings = indexes.postings.join(F.broadcast(keys), ["key", "tf"]).select("query_id", "qv", "node_id", "feature")
+    wanted = sorted({k[0] for q in batch.queries.values() for n in q.nodes for k in string_keys(n.label, library=library)})
+    # A filter that the scan of a written index takes: it skips row groups by their key ranges and bloom filters.
+    postings = indexes.postings.where(F.col("key").isin(wanted)) if 0 < len(wanted) <= MAX_LITERALS else indexes.postings
+    strings = postings.join(F.broadcast(keys), ["key", "tf"]).select("query_id", "qv", "node_id", "feature")
     numbers = batch.numbers(spark, library)
     n = indexes.numbers.alias("n").join(F.broadcast(numbers).alias("r"), F.expr("n.nval >= r.low AND n.nval <= r.high AND (r.unit = '' OR r.unit = n.unit)")).select("query_id", "qv", "node_id", "feature")
     dates = batch.dates(spark, library)

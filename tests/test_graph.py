@@ -92,6 +92,9 @@ def test_index_written_and_grown(spark, tmp_path):
     idx = I.open_indexes(spark, str(tmp_path / "i"))
     assert sorted(r["node_id"] for r in idx.postings.where("key = 'red' AND tf = 1").collect()) == [0, 2]
     assert idx.numbers.count() == 2
+    plan = C.lookup(Batch({0: make(["red"])}), idx)._jdf.queryExecution().executedPlan().toString()
+    assert "PushedFilters: [In(key" in plan or "EqualTo(key" in plan
+    assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
     assert {r["index"] for r in I.index_report(spark, str(tmp_path / "i")).collect()} == {"postings", "numbers", "dates", "nodes"}
 
 
