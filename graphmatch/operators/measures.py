@@ -80,3 +80,23 @@ def runtime_ratio(times: DataFrame) -> DataFrame:
     """(graph, ratio) from (graph, seconds): against the first graph by name."""
     first = times.orderBy("graph").limit(1).select(F.col("seconds").alias("base"))
     return times.crossJoin(F.broadcast(first)).select("graph", (F.col("seconds") / F.col("base")).alias("ratio"))
+
+
+def timed(search, runs: int = 5) -> DataFrame:
+    """(run, seconds) of a search that returns a DataFrame; each run is carried out in full."""
+    import time
+
+    rows, spark = [], None
+    for r in range(runs):
+        began = time.time()
+        df = search()
+        df.write.format("noop").mode("overwrite").save()
+        rows.append((r + 1, time.time() - began))
+        spark = df.sparkSession
+    return spark.createDataFrame(rows, "run int, seconds double")
+
+
+def speedup(times: DataFrame, base: str) -> DataFrame:
+    """(method, speedup) from (method, seconds), against the base method."""
+    b = times.where(F.col("method") == base).groupBy().agg(F.avg("seconds").alias("base"))
+    return times.groupBy("method").agg(F.avg("seconds").alias("s")).crossJoin(F.broadcast(b)).select("method", (F.col("base") / F.col("s")).alias("speedup"))

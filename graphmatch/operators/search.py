@@ -8,6 +8,7 @@ nodes; scores are compared after rounding to nine digits.
 from __future__ import annotations
 
 import heapq
+import itertools
 import math
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -397,6 +398,40 @@ class Local:
         return sorted(out, key=lambda x: (-x[0], x[1]))
 
 
+    def conditioned(self, k: int, eps: float = 1e-6, max_iter: int = 20) -> list[tuple[float, tuple[int, ...]]]:
+        """The k best of a query with loops, exactly: nodes that cut all loops are fixed to each of their candidates in turn,
+        and what is left is a tree to message passing. Exponential in the nodes fixed only.
+        """
+        fixed: list[int] = []
+        left = {n.qv for n in self.q.nodes}
+
+        def loops(nodes: set[int]) -> bool:
+            inner = [e for e in self.q.edges if e.a in nodes and e.b in nodes]
+            root = {v: v for v in nodes}
+
+            def find(v: int) -> int:
+                while root[v] != v:
+                    v = root[v]
+                return v
+
+            for e in inner:
+                a, b = find(e.a), find(e.b)
+                if a == b:
+                    return True
+                root[a] = b
+            return False
+
+        while loops(left):
+            v = max(left, key=lambda x: (sum(w in left for w, _ in self.near[x]), -len(self.cands[x]), -x))
+            fixed.append(v)
+            left.discard(v)
+        out: list[tuple[float, tuple[int, ...]]] = []
+        for values in itertools.product(*[sorted(self.cands[v]) for v in fixed]):
+            one = Local(self.q, {**self.cands, **{v: {n: self.cands[v][n]} for v, n in zip(fixed, values, strict=True)}}, self.pairs, self.sigs)
+            out = sorted([*out, *one.kbest(k, eps, max_iter)], key=lambda x: (-x[0], x[1]))[:k]
+            self.rounds += one.rounds
+        return out
+
     def matches(self, k: int | None, groups: dict[int, set[int]] | None, best: list[tuple[float, tuple[int, ...]]], most: list[float]) -> None:
         """Adds the matches (of the groups) to best, kept sorted and k long; with k, branches that can't reach the k-th are left."""
         order = join_order(self.q)
@@ -484,7 +519,7 @@ class Local:
         return best
 
 
-GROUPED = {"sketch": lambda x, k: x.sketched(k), "exhaustive": lambda x, k: x.all_matches(k), "direct": lambda x, k: x.kbest(k)}
+GROUPED = {"sketch": lambda x, k: x.sketched(k), "exhaustive": lambda x, k: x.all_matches(k), "direct": lambda x, k: x.kbest(k), "conditioned": lambda x, k: x.conditioned(k)}
 TIMED = MATCH + ", seconds double, candidates bigint, pairs bigint, visited bigint, regions_opened bigint, propagations bigint"
 
 

@@ -157,6 +157,14 @@ def test_message_passing_on_loops_loses_little():
     assert ours >= 0.97 * best
 
 
+def test_conditioning_is_exact_on_loops():
+    rng = random.Random(5)
+    for q in (LOOP4, make(["a", "b", "c"], [(0, 1), (1, 2), (0, 2)], k=5)):
+        for _ in range(25):
+            x = random_local(rng, q, n=4)
+            assert [s for s, _ in x.conditioned(5)] == [s for s, _ in brute(x)[:5]]
+
+
 def test_bounds_of_regions():
     """Groups by the full set of transformations bound their matches; groups labelled by one weight do not."""
     rng = random.Random(4)
@@ -203,6 +211,23 @@ def test_identical_first_and_empty_results(spark):
         S.search(g, Batch({0: make(["x"])}), method="other")
 
 
+def test_types_as_filter_and_as_feature(spark):
+    g = load_graph(spark, SF)
+    b = Batch({0: make([("NATION_3", "nation")])})
+    f = S.space(b, g, type_mode="filter").cands.collect()
+    assert len(f) == 1 and f[0]["f"] == pytest.approx(L.W0["identity"] + L.W0["type_identity"])
+    q = Batch({0: make([("small", "nation")])})
+    assert S.space(q, g, type_mode="filter").cands.count() == 0 and S.space(q, g, type_mode="feature").cands.count() > 0
+    with pytest.raises(ValueError):
+        S.space(b, g, type_mode="other")
+
+
+def test_times_and_speed_ups(spark):
+    assert measures.timed(lambda: spark.range(5), 2).count() == 2
+    t = spark.createDataFrame([("a", 4.0), ("b", 1.0)], "method string, seconds double")
+    assert {r["method"]: r["speedup"] for r in measures.speedup(t, "a").collect()} == {"a": 1.0, "b": 4.0}
+
+
 def test_paths_and_implicit_edges(spark):
     g = graph_of(spark, ["aa", "mm", "bb", "nn"], [(0, 1, "r"), (1, 2, "r"), (2, 3, "r")])
     for d, target, hops in ((1, "mm", 1), (2, "bb", 2), (3, "nn", 3)):
