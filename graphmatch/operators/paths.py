@@ -27,7 +27,7 @@ def edge_pairs(cands: DataFrame, batch: Batch, graph: Graph, weights: dict[str,
     w = weights or W0
     spark = cands.sparkSession
     q = F.broadcast(batch.edges(spark))
-    both = graph.both_ways()
+    both = graph.links()
     c = cands.select("query_id", "qv", "node_id")
     a = c.join(q, [c["query_id"] == q["query_id"], c["qv"] == q["qa"]]).select(c["query_id"], "qe", "qa", "qb", q["rel"].alias("want"), "implicit", F.col("node_id").alias("a"))
     b = c.join(q, [c["query_id"] == q["query_id"], c["qv"] == q["qb"]]).select(c["query_id"], "qe", F.col("node_id").alias("b"))

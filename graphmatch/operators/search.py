@@ -433,8 +433,14 @@ class Local:
         return out
 
     def matches(self, k: int | None, groups: dict[int, set[int]] | None, best: list[tuple[float, tuple[int, ...]]], most: list[float]) -> None:
-        """Adds the matches (of the groups) to best, kept sorted and k long; with k, branches that can't reach the k-th are left."""
+        """Adds the matches (of the groups) to best, kept sorted and k long; with k, branches that can't reach the k-th are left.
+
+        Where nodes are tried in the order that breaks ties, k matches that reach the groups' bound end the search: what
+        comes later can't score more, and loses ties.
+        """
         order = join_order(self.q)
+        tied = bool(k and groups and [v for v, _ in order] == [n.qv for n in self.q.nodes])
+        full = [0]
         place = {n.qv: i for i, n in enumerate(self.q.nodes)}
         chosen: dict[int, int] = {}
 
@@ -444,6 +450,7 @@ class Local:
                 for v, n in chosen.items():
                     nodes[place[v]] = n
                 best.append((round(score, 9), tuple(nodes)))
+                full[0] += tied and score >= most[0] - 1e-9
                 if k and len(best) >= 4 * k + 64:
                     best.sort(key=lambda x: (-x[0], x[1]))
                     del best[k:]
@@ -458,7 +465,11 @@ class Local:
                 options = self.across(e, x.a if x.b == v else x.b).get(chosen[x.a if x.b == v else x.b], {})
             else:
                 options = self.cands[v]
+            if tied:
+                options = sorted(groups[v].intersection(options)) if edges else sorted(groups[v])
             for n in options:
+                if full[0] >= (k or 1) and tied:
+                    return
                 if n not in self.cands[v] or groups and n not in groups[v]:
                     continue
                 self.visited += 1

@@ -29,6 +29,9 @@ def scratch(spark: SparkSession, name: str) -> str:
 class Adjacency(Graph):
     """A graph whose edges are stored in both directions already."""
 
+    def links(self) -> DataFrame:
+        return self.both_ways()
+
     def both_ways(self) -> DataFrame:
         return self.edges.select(F.col("src").alias("u"), F.col("dst").alias("v"), "rel")
 

@@ -130,6 +130,14 @@ class Graph:
     nodes: DataFrame
     edges: DataFrame
     attrs: DataFrame
+    loose: DataFrame | None = None
+
+    def links(self) -> DataFrame:
+        """(u, v, rel): edges in both directions, some perhaps more than once; for operators that merge what is equal anyway."""
+        if self.loose is None:
+            return self.both_ways()
+        e = self.loose.select(F.col("src").alias("u"), F.col("dst").alias("v"), "rel")
+        return e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v"), "rel"))
 
     def both_ways(self) -> DataFrame:
         """(u, v, rel): each edge in both directions."""
@@ -155,7 +163,7 @@ def load_graph(spark: SparkSession, sf_dir: str, family: str = "star") -> Graph:
     def run(queries: list[str]) -> DataFrame:
         return union([spark.sql(rename(q, views)) for q in queries])
 
-    return Graph(family, run(node_sql(family)), run(edge_sql(family)), run(attr_sql(family)))
+    return Graph(family, run(node_sql(family)), run(edge_sql(family)), run(attr_sql(family)), run([q.replace("SELECT DISTINCT", "SELECT") for q in edge_sql(family)]))
 
 
 def rename(sql: str, views: dict[str, str]) -> str:
