@@ -47,7 +47,10 @@ def space(batch: Batch, graph: Graph, indexes: Indexes | None = None, weights: d
     cands = keep(cands) if hold else cands
     pairs = edge_pairs(cands, batch, graph, w, d)
     pairs = keep(pairs) if hold else pairs
-    return Space(batch, reduce_candidates(cands, pairs, batch) if reduce else cands, pairs)
+    if reduce:
+        # Searches read the reduced candidates several times.
+        cands = keep(reduce_candidates(cands, pairs, batch)) if hold else reduce_candidates(cands, pairs, batch)
+    return Space(batch, cands, pairs)
 
 
 def ranked(rows: DataFrame, k: int | Column = 20) -> DataFrame:

@@ -192,7 +192,6 @@ def times(spark: SparkSession, graph: Graph, idx: Indexes, queries: list[QueryGr
     out = []
     began = time.time()
     s = S.space(Batch(dict(enumerate(queries))), graph, idx, weights, d=d)
-    s = S.Space(s.batch, S.keep(s.cands), s.pairs)
     lookup = time.time() - began
     for m in methods:
         began = time.time()
