@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -166,6 +167,22 @@ def matches(data: np.ndarray, off: np.ndarray, machine: tuple) -> tuple[np.ndarr
     return s, e, woff, w, term[st], edits[st]
 
 
+@lru_cache(100_000)
+def doubtful(word: str) -> bool:
+    """Whether a near miss of a term is within one edit of an ordinary word too, as whre is of where."""
+    word = plain(word)
+    return any(one_edit(word, x) for x in ORDINARY)
+
+
+def one_edit(a: str, b: str) -> bool:
+    """Whether an insertion, deletion, substitution or exchange of neighbours, or nothing, makes one word the other."""
+    if abs(len(a) - len(b)) > 1:
+        return False
+    i = next((i for i, (x, y) in enumerate(zip(a, b, strict=False)) if x != y), min(len(a), len(b)))
+    a, b = a[i:], b[i:]
+    return a[1:] == b[1:] or a[1:] == b or a == b[1:] or a[:2] == b[1::-1] and a[2:] == b[2:]
+
+
 def quoted_spans(line: str) -> list[tuple[int, int]]:
     """Character ranges of a line inside pairs of quotation marks."""
     return [m.span() for m in re.finditer(r'"[^"\n]*"|“[^”\n]*”|„[^“”\n]*[“”]|«[^»\n]*»', line)]
@@ -239,14 +256,11 @@ def score_texts(column: pa.Array, machine: tuple, terms: list[str], window: int,
             words[n] = raw[s[i] - off[d] : e[i] - off[d]].decode("utf-8", "replace").lower()
         quoted = [False] * len(close)
         lines: dict[int, list[tuple[int, int]]] = {}
-        n_wrong, near_misses = 0, set()
+        n_wrong = 0
         for h, ed, tm in zip(w[a:b], edits[a:b], term[a:b].tolist(), strict=True):
             word = words[place[int(h)]]
-            # A near miss that a text repeats is likely its own word: it counts once, so that two terms are needed.
-            if ed and (tm in near_misses or word in ORDINARY or any(c.isdigit() for c in word) and sum(c.isalpha() for c in word) < 2):
+            if ed and (word in ORDINARY or any(c.isdigit() for c in word) and sum(c.isalpha() for c in word) < 2):
                 continue
-            if ed:
-                near_misses.add(tm)
             at = int(s[h] - off[d])
             first = raw.rfind(b"\n", 0, at) + 1
             if first not in lines:
@@ -255,7 +269,7 @@ def score_texts(column: pa.Array, machine: tuple, terms: list[str], window: int,
             if lines[first]:
                 col = len(raw[first:at].decode("utf-8", "replace"))
                 quoted[place[int(h)]] = any(x <= col < y for x, y in lines[first])
-            hits.append((int(h), misspelt if ed else 1.0))
+            hits.append((int(h), misspelt if ed else 1.0, tm if ed and doubtful(word) else -1))
             names.append(word)
             n_wrong += bool(ed)
         if hits:
@@ -265,23 +279,38 @@ def score_texts(column: pa.Array, machine: tuple, terms: list[str], window: int,
     return kept, rows
 
 
-def context_positions(hits: list[tuple[int, float]], place: dict[int, int], words: list[str], quoted: list[bool], window: int) -> tuple[float, int]:
-    """context_score for hits at word numbers of the whole text, given only the words near them."""
+def context_positions(hits: list[tuple[int, float, int]], place: dict[int, int], words: list[str], quoted: list[bool], window: int) -> tuple[float, int]:
+    """context_score for hits at word numbers of the whole text, given only the words near them.
+
+    A hit is (word number, weight, term or -1): hits with a term are doubtful, and count once a term in a window,
+    with the largest weight, so that a text that repeats an ordinary word needs another term there.
+    """
     if not hits:
         return 0.0, 0
     best, total, left, n_quoted, scored = 0.0, 0.0, 0, 0, []
-    for at, weight in hits:
+    for at, weight, term in hits:
         before = [words[place[i]] for i in range(at - window, at) if i in place]
         after = [words[place[i]] for i in range(at + 1, at + 1 + window) if i in place]
         one, q = context_score([*before, words[place[at]], *after], [False] * len(before) + [quoted[place[at]]] + [False] * len(after), [(len(before), weight)], window)
         n_quoted += q
-        scored.append((at, one))
-    for at, weight in scored:
-        total += weight
+        scored.append((at, one, term))
+    unsure: list[tuple[int, float, int]] = []
+    for hit in scored:
+        at, weight, term = hit
+        if term < 0:
+            total += weight
+        else:
+            unsure.append(hit)
         while scored[left][0] < at - 2 * window:
-            total -= scored[left][1]
+            if scored[left][2] < 0:
+                total -= scored[left][1]
+            else:
+                unsure.pop(0)
             left += 1
-        best = max(best, total)
+        largest: dict[int, float] = {}
+        for _, weight, term in unsure:
+            largest[term] = max(largest.get(term, 0.0), weight)
+        best = max(best, total + sum(largest.values()))
     return best, n_quoted
 
 
@@ -289,7 +318,10 @@ THRESHOLD = 1.0
 
 
 def rejected(docs: DataFrame, *, threshold: float = THRESHOLD, **options) -> DataFrame:
-    """The texts whose score reaches the threshold: one plain insult, or misspellings of two terms close together."""
+    """The texts whose score reaches the threshold: one plain insult, or two misspelt ones close together.
+
+    Misspellings of one term that are within an edit of an ordinary word too are not enough, however many.
+    """
     return assess(docs, **options).where(f"score >= {threshold}")
 
 

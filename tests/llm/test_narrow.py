@@ -71,6 +71,13 @@ def test_toxicity_separates_quotation_from_abuse(spark):
     assert left == {2, 6, 7, 8, 10}
 
 
+def test_toxicity_counts_every_near_miss_in_its_window(spark):
+    calm = " ".join(["calm"] * 3000)
+    rows = [(1, "stuipd stuipd people"), (2, f"a stuipd start {calm} you stuipd pathetc people"), (3, f"stuipd {calm} stuipd"), (4, "whre whre you whre"), (5, "whre pathetc"), (6, "a stuipd start")]
+    assert {r["doc_id"] for r in toxicity.rejected(docs_of(spark, rows)).collect()} == {1, 2, 5}
+    assert {r["doc_id"]: r["n_misspelt"] for r in toxicity.assess(docs_of(spark, rows)).collect()} == {1: 2, 2: 3, 3: 2, 4: 3, 5: 2, 6: 1}
+
+
 def test_toxicity_finds_the_labelled(spark):
     docs = K.table(spark, "/root/testdata/sf0.01", "documents")
     bad = re.compile(r"\b(?:idiot|stupid|moron|loser|trash|scum|pathetic|worthless|disgusting|clown)\b")
