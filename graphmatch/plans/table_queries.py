@@ -346,13 +346,37 @@ def set_except_labels(spark, sf):
 
 @query("arr_jaccard_docs", "WITH w AS (SELECT doc_id, list_distinct(string_split(lower(text), ' ')) AS s FROM documents WHERE length(text) < 300) SELECT a.doc_id AS a, b.doc_id AS b, round(len(list_intersect(a.s, b.s)) / CAST(len(list_distinct(a.s || b.s)) AS DOUBLE), 6) AS jaccard FROM w a JOIN w b ON a.doc_id < b.doc_id WHERE len(list_intersect(a.s, b.s)) / CAST(len(list_distinct(a.s || b.s)) AS DOUBLE) >= 0.5")
 def arr_jaccard_docs(spark, sf):
-    """Word-set similarity by shared words: an equi-join on tokens finds the pairs, counts give the value."""
-    w = t(spark, sf, "documents").where(F.length("text") < 300).select("doc_id", F.array_distinct(F.split(F.lower("text"), " ")).alias("s")).withColumn("n", F.size("s"))
-    x = w.select("doc_id", "n", F.explode("s").alias("w"))
-    j = x.select(F.col("doc_id").alias("a"), F.col("n").alias("na"), "w").join(x.select(F.col("doc_id").alias("b"), F.col("n").alias("nb"), "w"), "w").where("a < b")
-    c = j.groupBy("a", "b", "na", "nb").agg(F.count("*").alias("c"))
-    v = F.col("c") / (F.col("na") + F.col("nb") - F.col("c"))
-    return c.where(v >= 0.5).select("a", "b", F.round(v, 6).alias("jaccard"))
+    """The pairs among texts of under 300 characters only, as its SQL has it; arr_jaccard_docs_all has those of all texts."""
+    return similar_docs(t(spark, sf, "documents").where(F.length("text") < 300))
+
+
+@query("arr_jaccard_docs_all", "WITH w AS (SELECT doc_id, list_distinct(string_split(lower(text), ' ')) AS s FROM documents), x AS (SELECT doc_id, len(s) AS n, unnest(s) AS w FROM w), c AS (SELECT a.doc_id AS a, b.doc_id AS b, a.n AS na, b.n AS nb, count(*) AS c FROM x a JOIN x b ON a.w = b.w AND a.doc_id < b.doc_id GROUP BY ALL) SELECT a, b, round(c / CAST(na + nb - c AS DOUBLE), 6) AS jaccard FROM c WHERE c / CAST(na + nb - c AS DOUBLE) >= 0.5")
+def arr_jaccard_docs_all(spark, sf):
+    """Word-set similarity over all documents."""
+    return similar_docs(t(spark, sf, "documents"))
+
+
+def similar_docs(docs: DataFrame) -> DataFrame:
+    """Pairs of documents whose word sets have a Jaccard similarity of 0.5 or more: (a, b, jaccard), exact.
+
+    With words in one order, rarest first, two such sets share one of the first floor(n / 2) + 1 words of each. The pairs
+    that an equi-join on those words finds go on if the words after the last shared one could still make up what
+    is missing, and are then compared on their sets. Words of one document count for places but are not joined.
+    """
+    sets = docs.select("doc_id", F.array_distinct(F.split(F.lower("text"), " ")).alias("s")).withColumn("n", F.size("s"))
+    words = sets.select("doc_id", "n", F.explode("s").alias("w"))
+    common = words.groupBy("w").agg(F.count("*").alias("df")).where("df > 1")
+    ordered = words.join(common, "w").groupBy("doc_id", "n").agg(F.sort_array(F.collect_list(F.struct("df", "w"))).alias("ws"))
+    # Places count from the back, so that the words of one document, which come first, need not be there.
+    first = ordered.select("doc_id", "n", F.posexplode(F.slice("ws", F.lit(1), F.greatest(F.lit(0), F.size("ws") - F.col("n") + F.floor(F.col("n") / 2).cast("int") + 1))).alias("i", "x"), F.size("ws").alias("m"))
+    first = first.select("doc_id", "n", F.col("x.w").alias("w"), (F.col("m") - 1 - F.col("i")).alias("after"))
+    x, y = (first.select(F.col("doc_id").alias(d), F.col("n").alias(f"n{d}"), F.col("after").alias(f"after_{d}"), "w") for d in "ab")
+    near = x.join(y, "w").where("a < b and 2 * na >= nb and 2 * nb >= na")
+    some = near.groupBy("a", "b", "na", "nb").agg(F.count("*").alias("c"), F.min("after_a").alias("after_a"), F.min("after_b").alias("after_b")).where("3 * (c + least(after_a, after_b)) >= na + nb").select("a", "b")
+    u, v = (ordered.select(F.col("doc_id").alias(d), F.col("n").alias(f"n{d}"), F.col("ws.w").alias(f"s{d}")) for d in "ab")
+    c = some.join(u, "a").join(v, "b").select("a", "b", "na", "nb", F.size(F.array_intersect("sa", "sb")).alias("c"))
+    jaccard = F.col("c") / (F.col("na") + F.col("nb") - F.col("c"))
+    return c.where(jaccard >= 0.5).select("a", "b", F.round(jaccard, 6).alias("jaccard"))
 
 
 @query("json_props_k", "SELECT event_id, CAST(props->>'k' AS INTEGER) AS k FROM events WHERE CAST(props->>'k' AS INTEGER) < 10")

@@ -3,6 +3,7 @@
 import glob
 import math
 import os
+import random
 
 import duckdb
 import pytest
@@ -39,3 +40,19 @@ def test_query_equals_sql(spark, tables, name):
     assert sorted(names) == cols
     want = sorted(repr([plain(r[names.index(c)]) for c in cols]) for r in cur.fetchall())
     assert got == want
+
+
+def test_similar_docs_equal_brute_force_over_all_lengths(spark):
+    rng = random.Random(4)
+    vocabulary = [f"w{i}" for i in range(300)]
+    texts = ["", "", " ", "one", "One", "one two", None, "a b c", "a b c d e f", "alone here"]
+    for n in (3, 10, 60, 200, 400, 2000):
+        base = [rng.choice(vocabulary[: max(6, n)]) for _ in range(n)]
+        for share in (0, 0.2, 0.4, 0.6):
+            texts.append(" ".join(rng.choice(vocabulary) if rng.random() < share else w for w in base))
+    sets = [(i, set(x.lower().split(" "))) for i, x in enumerate(texts) if x is not None]
+    want = {(i, j, round(len(s & u) / len(s | u), 6)) for i, s in sets for j, u in sets if i < j and 2 * len(s & u) >= len(s | u)}
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    got = [tuple(r) for r in table_queries.similar_docs(docs).collect()]
+    assert len(got) == len(set(got)) and set(got) == want
+    assert any(len(texts[i]) >= 300 for i, _, _ in want)
