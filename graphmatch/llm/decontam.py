@@ -257,7 +257,7 @@ def leaks(docs: DataFrame, items: DataFrame, *, rank: int | None = None, cosine:
     """Documents with a benchmark item in them: (doc_id, item_id, start_word, overlap, answer_overlap, cosine).
 
     A passage is a candidate of an item when their cosine in the latent space reaches the threshold, and it and its
-    neighbours have the share containment of what a whole copy of the item has there; the words around it must then hold the share overlap of the item in order, and the share answer of its answer. One row a
+    neighbours, as many as the item is long, have the share containment of what a whole copy of the item has there; the words around it must then hold the share overlap of the item in order, and the share answer of its answer. One row a
     document and item, with its best passage. rank is the number of items and 32 more, if not given. Null and
     empty texts, and items without words, give nothing; repeated rows give repeated results; a null doc_id
     stays null; ties go to the earlier passage. The benchmark has to fit the driver: beyond MAX_TERMS distinct words it is
@@ -302,6 +302,7 @@ class Finder:
         self.near_item, self.near_value = item, near[term, item].astype(np.float64)
         # What a whole copy of each item has.
         self.whole = np.array([(near[np.searchsorted(self.bench.vocabulary, w), k] * self.weights.idf[np.searchsorted(self.bench.vocabulary, w)]).sum() for k, w in enumerate(self.bench.words)])
+        self.lengths = np.array([-(-len(w) // SEGMENT) for w in self.bench.words])
         # Items of common words only have no direction; they are compared wherever their words lie close.
         self.plain = [k for k, v in enumerate(np.abs(latent).sum(1)) if not v]
 
@@ -332,7 +333,9 @@ class Finder:
             """What the segments lo to hi have of the item."""
             return part[np.searchsorted(key, base + hi)] - part[np.searchsorted(key, base + lo)]
 
-        lo, hi = np.maximum(seg - 1, first[sdoc[seg]]), np.minimum(seg + 6, end[sdoc[seg]])
+        # A copy of an item lies in as many segments as the item has, and one more.
+        long = self.lengths[item]
+        lo, hi = np.maximum(seg - 1, first[sdoc[seg]]), np.minimum(seg + np.maximum(6, long + 1), end[sdoc[seg]])
         has = within(lo, hi) >= self.containment * self.whole[item]
         cos, wide = np.full(len(key), -1.0), np.ones(len(key), np.int64)
         for width in (1, 2, 4):
@@ -340,6 +343,17 @@ class Finder:
             c = within(seg, to) / np.sqrt(np.maximum(total[to] - total[seg], 1e-9))
             wide = np.where(c > cos, to - seg, wide)
             cos = np.maximum(cos, c)
+        # Of a longer item a short passage has too small a part for the cosine: passages go up to the item's length.
+        rest = np.flatnonzero(has & (long > 4))
+        width = 8
+        while len(rest):
+            s, k = seg[rest], item[rest]
+            to = np.minimum(s + np.minimum(width, long[rest] + 1), end[sdoc[s]])
+            c = (part[np.searchsorted(key, k * len(sdoc) + to)] - part[np.searchsorted(key, k * len(sdoc) + s)]) / np.sqrt(np.maximum(total[to] - total[s], 1e-9))
+            more = c > cos[rest]
+            wide[rest[more]], cos[rest[more]] = (to - s)[more], c[more]
+            rest = rest[long[rest] + 1 > width]
+            width *= 2
         for r in np.flatnonzero(has & (cos >= self.cosine)):
             self.check(best, h, woff, sdoc, soff, int(seg[r]), int(wide[r]), int(item[r]), float(cos[r]))
         for k in self.plain:
@@ -355,6 +369,8 @@ class Finder:
         if (lo, hi) in done[0]:
             return
         done[0].add((lo, hi))
+        if done[1] and done[1][1] == 1:  # nothing later is better
+            return
         span = h[lo:hi]
         # The order of words can't raise the overlap above the share of words that occur at all.
         if np.isin(item, span).mean() < self.overlap:

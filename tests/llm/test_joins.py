@@ -179,6 +179,25 @@ def test_leaks_and_paraphrases_are_found(spark):
     assert left == set(range(400)) - {d for d, _ in got}
 
 
+def test_leaks_of_long_items_are_found(spark):
+    rng = random.Random(8)
+    sizes = [20, 100, 200, 320, 500, 1000, 2000]
+    items = [(k, " ".join(words(rng, n))) for k, n in enumerate(sizes)]
+    rows, want = [(d, " ".join(words(rng, rng.randint(10, 600)))) for d in range(300)], set()
+    for k, n in enumerate(sizes):
+        for edited in (False, True):
+            p = items[k][1].split()
+            if edited:
+                for i in rng.sample(range(n), n // 8):
+                    p[i] = words(rng, 1)[0]
+            d = len(rows)
+            rows.append((d, " ".join(words(rng, 37) + p + words(rng, 150))))
+            want.add((d, k))
+    bench = spark.createDataFrame(items, "item_id bigint, text string")
+    assert {(r["doc_id"], r["item_id"]) for r in decontam.leaks(docs_of(spark, rows), bench).collect()} == want
+    assert decontam.without_leaks(docs_of(spark, rows), bench).count() == 300
+
+
 def test_leaks_in_the_documents(spark):
     from graphmatch.llm import text as K
 
