@@ -87,6 +87,124 @@ def test_toxicity_finds_the_labelled(spark):
     assert len(got - brute) <= 0.02 * len(got) + 1
 
 
+def held_out(docs, labels):
+    """Recall and false alarms by language on odd doc_ids, of a lexicon learned from even ones."""
+    even = labels.where("doc_id % 2 = 0")
+    got = {r["doc_id"] for r in toxicity.rejected(docs, labels=even).collect()}
+    out = {}
+    for r in docs.join(labels.where("doc_id % 2 = 1"), "doc_id").collect():
+        hit = out.setdefault((r["lang"], r["toxic"]), [0, 0])
+        hit[0] += r["doc_id"] in got
+        hit[1] += 1
+    return {k: a / b for k, (a, b) in out.items()}
+
+
+def test_toxicity_of_held_out_labels(spark):
+    sf = "/root/testdata/sf0.1"
+    got = held_out(K.table(spark, sf, "documents"), K.table(spark, sf, "labels"))
+    for lang in ("en", "de", "fr", "es"):
+        assert got[lang, 1] >= 0.85, got
+        assert got[lang, 0] <= 0.03, got
+
+
+def test_a_lexicon_is_learned_by_language(spark):
+    rng = random.Random(11)
+    rows, labels = [], []
+    for d in range(600):
+        w, lang = words(rng, 120), ("xx", "yy")[d % 2]
+        toxic = d % 5 == 0
+        if toxic:
+            for k in range(3):
+                w.insert(rng.randrange(len(w)), ("wîrtz" + rng.choice(["ung", "er", "ò", "ol"])) if d % 2 else "grompft")
+        if d % 40 == 7:
+            w.insert(3, "wîrtz")
+        rows.append((d, " ".join(w), lang, "s", 0))
+        labels.append((d, int(toxic), "z"))
+    labels += [(5, None, "z"), (None, 1, "z"), (9999, 1, "z"), (7, 0, "z"), (8, 3, "z")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    marks = spark.createDataFrame(labels, "doc_id bigint, toxic int, text string")
+    fitted = toxicity.fit(docs, marks)
+    assert sorted(fitted.names[fitted.typed :]) == ["grompft", "wîrtz*"] and fitted.weights[fitted.typed :] == [1.0, 1.0]
+    got = {r["doc_id"] for r in toxicity.rejected(docs, labels=marks).collect()}
+    assert got == {d for d in range(600) if d % 5 == 0}
+    assert {r["doc_id"] for r in toxicity.without_toxic(docs, labels=marks).collect()} == set(range(600)) - got
+    assert toxicity.fit(docs, marks.where("false")).names == toxicity.fit(docs, marks.where("toxic = 1")).names == toxicity.LEXICON
+    assert toxicity.without_toxic(odd(spark), labels=marks).count() == odd(spark).count()
+
+
+def test_copies_of_one_toxic_text_teach_no_terms(spark):
+    rng = random.Random(12)
+    base = words(rng, 80)
+    rows, labels = [], []
+    for d in range(300):
+        w = words(rng, 80)
+        if d % 3 == 0:
+            w = list(base)
+            w[rng.randrange(80)] = words(rng, 1)[0]
+        rows.append((d, " ".join(w)))
+        labels.append((d, int(d % 3 == 0)))
+    fitted = toxicity.fit(docs_of(spark, rows), spark.createDataFrame(labels, "doc_id bigint, toxic int"))
+    assert fitted.names == toxicity.LEXICON
+
+
+def brute_score(text, terms, common, window=8, misspelt=0.8):
+    """The score as its definition has it: plain words of ASCII letters, one line."""
+    found = [(m.group().lower(), m.start()) for m in re.finditer(r"[A-Za-z]+", text)]
+    marks = [m.span() for m in re.finditer(r'"[^"]*"', text)]
+    w = [x for x, _ in found]
+    hits = []
+    for i, (x, at) in enumerate(found):
+        near = sorted((damerau(x, t), n) for n, t in enumerate(terms) if x[0] == t[0] and damerau(x, t) <= (1 if len(t) >= 5 else 0))
+        if not near or near[0][0] and (x in common or x in toxicity.ORDINARY):
+            continue
+        unsure = near[0][0] and any(damerau(x, o) <= 1 for o in toxicity.ORDINARY)
+        quoted = any(a <= at < b for a, b in marks)
+        weight = (misspelt if near[0][0] else 1.0) * (0.3 if quoted else 1) * (0.5 if any(y in toxicity.QUOTING for y in w[max(0, i - window) : i]) else 1)
+        if not quoted and not unsure and any(y in toxicity.ADDRESS for y in w[max(0, i - window) : i] + w[i + 1 : i + 1 + window]):
+            weight *= 1.25
+        hits.append((i, weight, near[0][1] if unsure else -1))
+    best = 0.0
+    for i, _, _ in hits:
+        inside = [h for h in hits if i - 2 * window <= h[0] <= i]
+        doubt = {t: max(v for _, v, u in inside if u == t) for _, _, t in inside if t >= 0}
+        best = max(best, sum(v for _, v, t in inside if t < 0) + sum(doubt.values()))
+    return round(best, 6)
+
+
+def test_toxicity_scores_against_brute_force(spark):
+    rng = random.Random(21)
+    near = ["idoit", "stuipd", "moro", "pathetc", "worthles", "whre", "lovers", "clwn", "scam", "filhty", "whre", "losser"]
+    rows = []
+    for d in range(500):
+        w = words(rng, rng.randint(1, 60))
+        for _ in range(rng.randint(0, 6)):
+            pool = (toxicity.LEXICON[:40], near, ["you", "said", "word", "your"])[rng.randrange(3)]
+            x = rng.choice(pool)
+            w.insert(rng.randrange(len(w) + 1), f'"{x}"' if rng.random() < 0.15 else x.capitalize() if rng.random() < 0.2 else x)
+        rows.append((d, " ".join(w)))
+    docs = docs_of(spark, rows)
+    fitted = toxicity.fit(docs)
+    # A near miss is common where over half as many texts hold it as hold its term, and five at least.
+    df = {}
+    for _, t in rows:
+        for x in set(re.findall("[a-z]+", t.lower())):
+            df[x] = df.get(x, 0) + 1
+    want = set()
+    for x, n in df.items():
+        close = sorted((damerau(x, t), k) for k, t in enumerate(toxicity.LEXICON) if x[0] == t[0] and len(t) >= 5 and damerau(x, t) == 1)
+        if x not in toxicity.LEXICON and close and n >= 5 and n > 0.5 * df.get(toxicity.LEXICON[close[0][1]], 0):
+            want.add(x)
+    assert fitted.common == want and want
+    got = {r["doc_id"]: r["score"] for r in toxicity.assess(docs).collect()}
+    for d, t in rows:
+        assert abs(got.get(d, 0.0) - brute_score(t, toxicity.LEXICON, want)) < 1e-6, t
+
+
+def test_one_misspelt_insult_with_an_address_is_enough(spark):
+    rows = [(1, "you are an idoit"), (2, "st*pid you"), (3, "your worthles"), (4, "you are an idoit. " * 20), (5, "an idoit of a thing"), (6, "you whre")]
+    assert {r["doc_id"] for r in toxicity.rejected(docs_of(spark, rows)).collect()} == {1, 2, 3, 4}
+
+
 @pytest.mark.parametrize("run", [toxicity.rejected, toxicity.without_toxic, pii.find, lambda d: langid.label_spans(d, langid.train(d))])
 def test_odd_rows(spark, run):
     run(odd(spark)).collect()
