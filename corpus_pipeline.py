@@ -14,7 +14,7 @@ from graphmatch.llm import text as K
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Without the documents whose score of insults in context reaches the threshold."""
-    return toxicity.without_toxic(docs)
+    return toxicity.without_toxic(docs, labels=toxicity.labels_of(spark, sf_dir))
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
