@@ -122,6 +122,99 @@ def test_longest_common_subsequence():
         assert chain.matched(np.array(a, np.uint32), np.array(b, np.uint32)) == t[-1, -1]
 
 
+def edited(rng, p, rate, vocabulary):
+    """The words with a share of them replaced, left out or followed by another."""
+    out = []
+    for x in p:
+        r = rng.random()
+        out += [rng.choice(vocabulary)] if r < 0.7 * rate else [] if r < 0.85 * rate else [x, rng.choice(vocabulary)] if r < rate else [x]
+    return out
+
+
+def common_words(a, b):
+    return chain.matched(*(np.array([hash(x) & 0xFFFFFFFF for x in v], np.uint32) for v in (a, b)))
+
+
+def best_local(a, b, worth):
+    """The words in common and the length of the local alignment with the most 2 * matches - worth * words, by plain dynamic programming."""
+    row, best = [(0.0, 0, 0, 0)] * (len(b) + 1), (0.0, 0, 0, 0)
+    for x in a:
+        new = [(0.0, 0, 0, 0)]
+        for j, y in enumerate(b):
+            way = [(0.0, 0, 0, 0), (row[j + 1][0] - worth, row[j + 1][1], row[j + 1][2] + 1, row[j + 1][3]), (new[j][0] - worth, new[j][1], new[j][2], new[j][3] + 1)]
+            if x == y:
+                way.append((row[j][0] + 2 - 2 * worth, row[j][1] + 1, row[j][2] + 1, row[j][3] + 1))
+            new.append(max(way))
+        row = new
+        best = max(best, max(row))
+    return best[1], max(best[2], best[3])
+
+
+def test_passages_against_brute_force(spark):
+    rng = random.Random(17)
+    vocabulary = words(rng, 2000)
+    pick = lambda n: [rng.choice(vocabulary) for _ in range(n)]
+    shared = [pick(rng.randint(50, 70)) for _ in range(14)]
+    rows = []
+    for d in range(44):
+        w = pick(rng.randint(10, 70))
+        if d < 36:
+            i = rng.randrange(len(w))
+            w[i:i] = edited(rng, shared[d % 14], rng.choice((0, 0.05, 0.1, 0.15)), vocabulary)
+        rows.append((d, w))
+    rows.append((44, edited(rng, rows[43][1], 0.05, vocabulary)))
+    docs = docs_of(spark, [(d, " ".join(w)) for d, w in rows])
+    got = chain.passages(docs).collect()
+    for r in got:
+        a, b = rows[r["doc_a"]][1][r["start_a"] : r["end_a"]], rows[r["doc_b"]][1][r["start_b"] : r["end_b"]]
+        assert 40 <= r["matched"] <= common_words(a, b) and abs(r["identity"] - r["matched"] / max(len(a), len(b))) < 1e-6 and r["identity"] >= 0.75
+    want = set()
+    for i, a in rows:
+        for j, b in rows[i + 1 :]:
+            n, size = best_local(a, b, 0.75) if len(set(a) & set(b)) >= 30 else (0, 1)
+            if n >= 40 and n >= 0.75 * size:
+                want.add((i, j))
+    # A group is linked through first and previous texts: every pair of brute force is in one component.
+    root = list(range(45))
+    for r in got:
+        x, y = root[r["doc_a"]], root[r["doc_b"]]
+        root = [min(x, y) if v in (x, y) else v for v in root]
+    # What is reported satisfies the definition (above); the best alignment by the sum is not the only one that does.
+    assert len([1 for i, j in want if root[i] == root[j]]) >= 0.97 * len(want) and len(want) > 20
+
+
+def test_recall_of_edited_passages(spark):
+    rng = random.Random(5)
+    vocabulary = words(rng, 3000)
+    pick = lambda n: [rng.choice(vocabulary) for _ in range(n)]
+    rows, cases = [], {}
+    for n in (60, 100):
+        for rate in (0.05, 0.1, 0.15, 0.2, 0.25):
+            for _ in range(60):
+                p = pick(n)
+                q = edited(rng, p, rate, vocabulary)
+                m = common_words(p, q)
+                if m >= 40 and m >= 0.75 * max(n, len(q)):
+                    cases[len(rows)] = (n, rate)
+                    rows += [(len(rows), " ".join(pick(30) + p + pick(30))), (len(rows) + 1, " ".join(pick(50) + q + pick(10)))]
+    got = {(r["doc_a"], r["doc_b"]) for r in chain.passages(docs_of(spark, rows)).collect()}
+    assert got <= {(d, d + 1) for d in cases}
+    for case in set(cases.values()):
+        own = [d for d in cases if cases[d] == case]
+        assert np.mean([(d, d + 1) in got for d in own]) >= 0.9, case
+
+
+def test_repeats_within_a_text_and_rows_by_document(spark):
+    rng = random.Random(19)
+    p, q = words(rng, 60), words(rng, 60)
+    rows = [(1, " ".join(words(rng, 30) + p + words(rng, 30) + p)), (2, " ".join(words(rng, 10) + q)), (3, " ".join(q + words(rng, 20))), (3, " ".join(q + words(rng, 20)) + " zz")]
+    got = [tuple(r)[:6] for r in chain.passages(docs_of(spark, rows)).collect()]
+    assert got == [(2, 10, 70, 3, 0, 60)]
+    assert sorted(tuple(r)[:6] for r in chain.passages(docs_of(spark, rows), within=True).collect()) == [(1, 30, 90, 1, 120, 180), (2, 10, 70, 3, 0, 60)]
+    both = chain.by_document(chain.passages(docs_of(spark, rows)))
+    assert sorted(tuple(r)[:6] for r in both.collect()) == [(2, 10, 70, 3, 0, 60), (3, 0, 60, 2, 10, 70)] and both.dtypes[0] == ("doc_id", "bigint")
+
+
 def test_passages_odd_rows(spark):
     assert chain.passages(odd(spark)).count() == 0
     assert chain.passages(empty(spark)).count() == 0
