@@ -3,7 +3,7 @@
 Texts are multisets of hashed word pairs, weighted by TF-IDF. Samples agree with the probability
 of the weighted Jaccard similarity; bands of samples bring candidates together; each text of a band's bucket is compared exactly with the
 bucket's first text whose sketch is like its own, so that work grows with the texts and not with
-their pairs; groups are the connected components.
+their pairs; those that turn out unlike it are compared among themselves in rounds; groups are the connected components.
 """
 
 from __future__ import annotations
@@ -12,7 +12,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from graphmatch.llm import text as K
@@ -70,7 +70,10 @@ def idf_of(df: np.ndarray, n: int) -> np.ndarray:
 
 
 def pool(samples: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """The random draws of the sampling by pooled shingle and sample: r, log c and beta, made from fixed seeds."""
+    """The random draws of the sampling by half of a shingle's hash and sample: r and beta, and log c, made from fixed seeds.
+
+    The low half of the hash picks r and beta, the high half c, so that only shingles of one hash share all three.
+    """
     store = K.kept()
     if ("pool", samples) not in store:
         n = (1 << POOL_BITS) * samples
@@ -94,7 +97,7 @@ def signatures(f: np.ndarray, weight: np.ndarray, foff: np.ndarray, samples: int
         to = min(to, len(full))
         own = full[at:to]
         lo, hi = foff[own[0]], foff[own[-1] + 1]
-        p = f[lo:hi] & np.uint32((1 << POOL_BITS) - 1)
+        p, q = f[lo:hi] & np.uint32((1 << POOL_BITS) - 1), f[lo:hi] >> np.uint32(32 - POOL_BITS)
         rr, bb = r[p], beta[p]
         t = logw[lo:hi, None] / rr
         t += bb
@@ -102,7 +105,7 @@ def signatures(f: np.ndarray, weight: np.ndarray, foff: np.ndarray, samples: int
         t -= bb
         t += 1
         t *= rr
-        np.subtract(logc[p], t, out=t)
+        np.subtract(logc[q], t, out=t)
         out[own] = np.minimum.reduceat(t, foff[own] - lo, 0)
         at = to
     return out
@@ -135,8 +138,11 @@ def least_agreement(samples: int, threshold: float) -> int:
     return int(n * p - 3 * np.sqrt(n * p * (1 - p))) + 64 - n
 
 
+PAIRS = "band bigint, a bigint, b bigint, s0 bigint, s1 bigint"
+
+
 def candidate_pairs(docs: DataFrame, idf: np.ndarray, bands: int, rows: int, threshold: float) -> DataFrame:
-    """Distinct pairs (a, b), a < b, of each text with a leader of a bucket that they share.
+    """Pairs (band, a, b, s0, s1), a < b, of each text with a leader of a bucket that they share; s0 and s1 are the sketch of b.
 
     In the order of doc_id a bucket's texts join the first leader whose sketch agrees with theirs, or become leaders.
     """
@@ -167,34 +173,35 @@ def candidate_pairs(docs: DataFrame, idf: np.ndarray, bands: int, rows: int, thr
                 others = []
             run = np.repeat(np.arange(len(hd)), np.diff(cut))
             ok = agreement(s0, s1, h0[run], h1[run]) >= least
-            pair = ok & (hd[run] != doc)
-            out_a, out_b = [hd[run[pair]]], [doc[pair]]
+            pair = np.flatnonzero(ok & (hd[run] != doc))
+            out_a, out_b = [hd[run[pair]]], [pair]
             rest = np.flatnonzero(~ok)
             rest_cut = K.broken(run[rest])
             for x, y in zip(rest_cut[:-1], rest_cut[1:], strict=True):
                 leaders = others if run[rest[x]] == 0 and band == key[0] else []
                 a, b = join_leaders(leaders, doc[rest[x:y]], s0[rest[x:y]], s1[rest[x:y]], least)
                 out_a.append(a)
-                out_b.append(b)
+                out_b.append(rest[x:y][b])
                 if run[rest[x]] == len(hd) - 1:
                     others = leaders
             if not (len(rest) and run[rest[-1]] == len(hd) - 1) and not (len(hd) == 1 and band == key[0]):
                 others = []
             band, first = key[-1], (hd[-1], h0[-1], h1[-1])
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out_a)), pa.array(np.concatenate(out_b))], ["a", "b"])
+            at = np.concatenate(out_b)
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (key[at], np.concatenate(out_a), doc[at], K.signed(s0[at]), K.signed(s1[at]))], ["band", "a", "b", "s0", "s1"])
 
     keys = docs.select("doc_id", "text").mapInArrow(sign, "band bigint, doc_id bigint, s0 bigint, s1 bigint")
-    return keys.repartition("band").sortWithinPartitions("band", "doc_id").mapInArrow(lead, "a bigint, b bigint").distinct()
+    return keys.repartition("band").sortWithinPartitions("band", "doc_id").mapInArrow(lead, PAIRS)
 
 
 def join_leaders(leaders: list[tuple], doc: np.ndarray, s0: np.ndarray, s1: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of the texts with the first leader that agrees; the others are added to the leaders."""
+    """The first leader that agrees with each text, and the text's place; the others are added to the leaders."""
     a, b = [], []
     left = np.arange(len(doc))
     for d, x, y in leaders:
         ok = agreement(s0[left], s1[left], x, y) >= least
         a += [d] * int(ok.sum())
-        b += doc[left[ok]].tolist()
+        b += left[ok].tolist()
         left = left[~ok]
     while len(left):
         d, x, y = doc[left[0]], s0[left[0]], s1[left[0]]
@@ -202,38 +209,103 @@ def join_leaders(leaders: list[tuple], doc: np.ndarray, s0: np.ndarray, s1: np.n
         ok = agreement(s0[left], s1[left], x, y) >= least
         same = ok & (doc[left] != d)
         a += [d] * int(same.sum())
-        b += doc[left[same]].tolist()
+        b += left[same].tolist()
         left = left[~ok]
     return np.array(a, np.int64), np.array(b, np.int64)
 
 
+def next_pairs(failed: DataFrame, width: int, least: int) -> DataFrame:
+    """Of the texts that are unlike their leaders, by band, the first `width` lead now: pairs of all that follow with each whose sketch agrees.
+
+    A text that agrees with none has a row with a null a, and so stays for the next round.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in K.whole_groups(batches, ["band"]):
+            band, doc = t.column("band").to_numpy(), t.column("b").to_numpy()
+            s0, s1 = (t.column(c).to_numpy().view(K.U64) for c in ("s0", "s1"))
+            a, b, none = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+            cut = K.broken(band)
+            for lo, hi in zip(cut[:-1], cut[1:], strict=True):
+                rest = np.arange(min(lo + width, hi), hi)
+                any_of = np.zeros(len(rest), bool)
+                for i in range(lo, min(lo + width, hi)):
+                    after = np.arange(i + 1, hi)
+                    ok = agreement(s0[after], s1[after], s0[i], s1[i]) >= least
+                    a.append(np.full(int(ok.sum()), doc[i]))
+                    b.append(after[ok])
+                    any_of |= ok[len(after) - len(rest) :]
+                none.append(rest[~any_of])
+            alone = np.concatenate(none)
+            at = np.concatenate((np.concatenate(b), alone))
+            lead = pa.concat_arrays([pa.array(np.concatenate(a)), pa.nulls(len(alone), pa.int64())])
+            yield pa.RecordBatch.from_arrays([pa.array(band[at]), lead, *(pa.array(x) for x in (doc[at], K.signed(s0[at]), K.signed(s1[at])))], ["band", "a", "b", "s0", "s1"])
+
+    return failed.repartition("band").sortWithinPartitions("band", "b").mapInArrow(run, PAIRS)
+
+
+LEADERS = 8
+
+
+def verified_candidates(docs: DataFrame, idf: np.ndarray, bands: int, rows: int, threshold: float) -> DataFrame:
+    """All pairs (a, b, similarity) of texts with a leader that is like them.
+
+    Texts that turn out unlike the leader of their bucket are compared among themselves, with LEADERS times as many leaders a
+    bucket each round, until each is like a leader or is one. Their shingles are kept from the first comparison.
+    """
+    least = least_agreement(bands * rows, threshold)
+    now = K.checkpoint(candidate_pairs(docs, idf, bands, rows, threshold))
+    tried = now.select("a", "b").distinct()
+    seen = K.checkpoint(verified(sent(docs, tried), idf, threshold))
+    found = seen.where("vector is null").select("a", "b", "similarity")
+    vectors = seen.where("vector is not null").groupBy(F.col("b").alias("doc_id")).agg(F.first("vector").alias("vector"))
+    led, width = None, LEADERS
+    while True:
+        like = now.join(found.select("a", "b", F.lit(True).alias("like")), ["a", "b"], "left")
+        failed = like.groupBy("band", "b").agg(F.max(F.coalesce("like", F.lit(False))).alias("like"), F.first("s0").alias("s0"), F.first("s1").alias("s1")).where("not like").select("band", "b", "s0", "s1")
+        if led is not None:  # a leader has been compared with all of its bucket
+            failed = failed.join(led, ["band", "b"], "left_anti")
+        failed = K.checkpoint(failed)
+        if failed.isEmpty():
+            return found
+        led = failed.withColumn("nth", F.row_number().over(Window.partitionBy("band").orderBy("b"))).where(F.col("nth") <= width).select("band", "b")
+        now = K.checkpoint(next_pairs(failed, width, least))
+        new = K.checkpoint(now.where("a is not null").select("a", "b").distinct().join(tried, ["a", "b"], "left_anti"))
+        more = verified(placed(new).join(vectors, "doc_id").select(F.col("hub").alias("a"), "part", F.col("doc_id").alias("b"), "vector"), idf, threshold)
+        found = K.checkpoint(found.unionByName(more.where("vector is null").select("a", "b", "similarity")))
+        tried = K.checkpoint(tried.unionByName(new))
+        width *= LEADERS
+
+
 def packed(f: np.ndarray, n: np.ndarray) -> bytes:
-    """Shingles as 24 bits of their hashes in order, and their counts, if not all 1, as 16 bits."""
-    three = (f >> np.uint32(8)).astype(">u4").view(np.uint8).reshape(-1, 4)[:, 1:]
-    return np.uint32(len(f)).tobytes() + three.tobytes() + (np.minimum(n, 65535).astype(np.uint16).tobytes() if (n > 1).any() else b"")
+    """Shingles' hashes in order, byte by byte from the highest, and their counts, if not all 1, as 16 or 32 bits."""
+    planes = np.ascontiguousarray(f.astype(">u4").view(np.uint8).reshape(-1, 4).T)
+    counts = b"" if not (n > 1).any() else n.astype(np.uint16 if n.max() < 1 << 16 else np.uint32).tobytes()
+    return np.uint32(len(f)).tobytes() + planes.tobytes() + counts
 
 
 def unpacked(data: bytes) -> tuple[np.ndarray, np.ndarray]:
     m = int(np.frombuffer(data, np.uint32, 1)[0])
-    four = np.zeros((m, 4), np.uint8)
-    four[:, 1:] = np.frombuffer(data, np.uint8, 3 * m, 4).reshape(m, 3)
-    n = np.frombuffer(data, np.uint16, m, 4 + 3 * m) if len(data) > 4 + 3 * m else np.ones(m, np.uint16)
-    return four.view(">u4").ravel().astype(np.uint32), n
+    planes = np.frombuffer(data, np.uint8, 4 * m, 4).reshape(4, m)
+    kind = {0: None, 2 * m: np.uint16, 4 * m: np.uint32}[len(data) - 4 - 4 * m] if m else None
+    n = np.frombuffer(data, kind, m, 4 + 4 * m) if kind else np.ones(m, np.uint16)
+    return np.ascontiguousarray(planes.T).view(">u4").ravel().astype(np.uint32), n
 
 
 GROUP = 1000
 
 
-def verified_pairs(docs: DataFrame, pairs: DataFrame, idf: np.ndarray, threshold: float) -> DataFrame:
-    """The pairs with at least the threshold of weighted Jaccard similarity: (a, b, similarity).
-
-    The shingles of b, and those of a once for each GROUP of its partners, travel to a.
-    """
+def placed(pairs: DataFrame) -> DataFrame:
+    """(doc_id, hub, part): which documents' shingles go where; those of b, and those of a once for each GROUP of its partners, go to a."""
     parts = pairs.groupBy("a").agg(F.ceil(F.count("*") / GROUP).alias("parts"))
-    placed = pairs.join(parts, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("parts")).cast("int").alias("part"))
-    asked = placed.select(F.col("b").alias("doc_id"), F.col("a").alias("hub"), "part").unionByName(placed.select(F.col("a").alias("doc_id"), F.col("a").alias("hub"), "part").distinct())
+    each = pairs.join(parts, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("parts")).cast("int").alias("part"))
+    return each.select(F.col("b").alias("doc_id"), F.col("a").alias("hub"), "part").unionByName(each.select(F.col("a").alias("doc_id"), F.col("a").alias("hub"), "part").distinct())
+
+
+def sent(docs: DataFrame, pairs: DataFrame) -> DataFrame:
+    """(a, part, b, vector): the shingles of the pairs' documents, where placed puts them; texts are shuffled once, by doc_id."""
     texts = docs.where("doc_id is not null").select("doc_id", F.lit(None).cast("bigint").alias("hub"), F.lit(None).cast("int").alias("part"), "text")
-    both = texts.unionByName(asked.withColumn("text", F.lit(None).cast("string"))).repartition("doc_id").sortWithinPartitions("doc_id", F.col("hub").asc_nulls_first())
+    both = texts.unionByName(placed(pairs).withColumn("text", F.lit(None).cast("string"))).repartition("doc_id").sortWithinPartitions("doc_id", F.col("hub").asc_nulls_first(), "text")
     empty = packed(np.zeros(0, np.uint32), np.zeros(0, np.int64))
 
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -258,23 +330,27 @@ def verified_pairs(docs: DataFrame, pairs: DataFrame, idf: np.ndarray, threshold
                 last = int(ids[-1])
                 held, vector = (last, have[last]) if last in have else (None, None)
 
+    return both.mapInArrow(send, "a bigint, part int, b bigint, vector binary")
+
+
+def verified(vectors: DataFrame, idf: np.ndarray, threshold: float) -> DataFrame:
+    """(a, b, similarity, vector): the weighted Jaccard similarity of the pairs whose shingles were sent; the shingles of b go along where it is below the threshold."""
+
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hub, hf, hw = None, None, None
         for batch in batches:
             rows = []
             for a, part, b, vector in zip(*(batch.column(c).to_pylist() for c in ("a", "part", "b", "vector")), strict=True):
                 f, n = unpacked(vector)
-                w = n * idf[f >> np.uint32(24 - DF_BITS)].astype(np.float64)
+                w = n * idf[f >> np.uint32(32 - DF_BITS)].astype(np.float64)
                 if a == b:
                     hub, hf, hw = (a, part), f, w
                 elif (a, part) == hub:
                     x = similarity(hf, hw, f, w)
-                    if x >= threshold:
-                        rows.append((a, b, x))
-            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int64(), pa.int64(), pa.float64()))], ["a", "b", "similarity"])
+                    rows.append((a, b, x, None if x >= threshold else vector))
+            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int64(), pa.int64(), pa.float64(), pa.binary()))], ["a", "b", "similarity", "vector"])
 
-    sent = both.mapInArrow(send, "a bigint, part int, b bigint, vector binary")
-    return sent.repartition("a", "part").sortWithinPartitions("a", "part", "b").mapInArrow(compare, "a bigint, b bigint, similarity double")
+    return vectors.repartition("a", "part").sortWithinPartitions("a", "part", "b").mapInArrow(compare, "a bigint, b bigint, similarity double, vector binary")
 
 
 def similarity(f: np.ndarray, w: np.ndarray, g: np.ndarray, v: np.ndarray) -> float:
@@ -308,18 +384,23 @@ def near_duplicates(docs: DataFrame, *, bands: int = 24, rows: int = 4, threshol
     """Documents of which a copy stays: (doc_id, group_id, similarity), group_id the smallest doc_id of the group.
 
     similarity is the largest that was found for the document. Null and empty texts, and rows with a null doc_id,
-    are in no group. Rows that share a doc_id are one document. Other columns are not read. An empty table gives no rows.
+    are in no group. Rows that share a doc_id are one document; where their texts differ, each text brings candidates and the
+    largest in the order of strings is compared. Of equally similar leaders the one with the smallest doc_id is met first.
+    Other columns are not read. An empty table gives no rows.
     """
     df, n = document_frequencies(docs)
     idf = idf_of(df, n)
-    pairs = K.checkpoint(candidate_pairs(docs, idf, bands, rows, threshold))
-    found = K.checkpoint(verified_pairs(docs, pairs, idf, threshold))
+    found = verified_candidates(docs, idf, bands, rows, threshold)
     best = found.select(F.col("a").alias("doc_id"), "similarity").unionByName(found.select(F.col("b").alias("doc_id"), "similarity")).groupBy("doc_id").agg(F.max("similarity").alias("similarity"))
     return components(found.select("a", "b")).join(best, "doc_id").select("doc_id", "group_id", F.round("similarity", 6).alias("similarity"))
 
 
 def one_of_each(docs: DataFrame, **options) -> DataFrame:
-    """The documents less those of which a near copy with a smaller doc_id stays; columns as they came."""
+    """The documents less those of which a near copy with a smaller doc_id stays; columns as they came.
+
+    Rows with a null doc_id, and null and empty texts, stay. Rows that share a doc_id stay or go together: repeated rows
+    all stay where their document does. An empty table stays empty.
+    """
     (key,) = K.free_names(docs, "gone")
     gone = near_duplicates(docs, **options).select(F.col("doc_id").alias(key))
     return docs.join(gone, docs["doc_id"] == gone[key], "left_anti")

@@ -81,10 +81,11 @@ def test_samples_agree_as_weighted_jaccard_says():
 
 
 def test_packed_vectors_come_back():
-    f = np.array([256, 512 << 8, 0xFFFFFF00], np.uint32)
-    for n in (np.array([1, 1, 1]), np.array([1, 3, 2])):
+    f = np.array([255, 256, 512 << 8, 0xFFFFFF00], np.uint32)
+    for n in (np.array([1, 1, 1, 1]), np.array([1, 3, 2, 65535]), np.array([1, 70000, 2, 1])):
         g, m = neardup.unpacked(neardup.packed(f, n))
-        assert (g == f >> np.uint32(8)).all() and (m == n).all()
+        assert (g == f).all() and (m == n).all()
+    assert len(neardup.unpacked(neardup.packed(f[:0], n[:0]))[0]) == 0
 
 
 def test_components_of_a_long_path(spark):
@@ -95,7 +96,7 @@ def test_components_of_a_long_path(spark):
 
 def test_leaders_across_batches():
     a, b = neardup.join_leaders(leaders := [], np.array([1, 2, 3, 4]), *(np.array(x, np.uint64) for x in ([0, 2**64 - 1, 1, 2**64 - 2], [0, 0, 0, 0])), 40)
-    assert set(zip(a.tolist(), b.tolist())) == {(1, 3), (2, 4)} and [x[0] for x in leaders] == [1, 2]
+    assert set(zip(a.tolist(), b.tolist())) == {(1, 2), (2, 3)} and [x[0] for x in leaders] == [1, 2]
 
 
 def test_odd_rows(spark):
@@ -103,3 +104,40 @@ def test_odd_rows(spark):
     assert neardup.one_of_each(docs).count() == docs.count()
     assert neardup.one_of_each(docs).columns == docs.columns
     assert neardup.near_duplicates(empty(spark)).count() == 0
+
+
+def test_long_unrelated_texts_do_not_look_alike():
+    rng = np.random.default_rng(3)
+    f = [np.unique(rng.integers(0, 1 << 32, 150_000).astype(np.uint32)) for _ in range(4)]
+    f[3] = np.unique(np.concatenate((f[0][: len(f[0]) // 2], f[3][: len(f[3]) // 2])))
+    sig = neardup.signatures(np.concatenate(f), np.ones(sum(map(len, f))), np.cumsum([0, *map(len, f)]), 96)
+    assert (sig[0] == sig[1]).mean() < 0.03 and (sig[1] == sig[2]).mean() < 0.03
+    true = neardup.similarity(f[0], np.ones(len(f[0])), f[3], np.ones(len(f[3])))
+    assert abs((sig[0] == sig[3]).mean() - true) < 0.15
+
+
+def test_texts_unlike_their_leader_are_compared_among_themselves(spark):
+    rng = random.Random(31)
+    base = words(rng, 200)
+    rows = []
+    # Copies in pairs; a pair is about half like the others, whose first text leads the buckets.
+    for g in range(40):
+        own = base[:138] + words(rng, 62)
+        for c in range(2):
+            w = list(own)
+            w[150 + c] = f"edit{g}"
+            rows.append((len(rows), " ".join(w)))
+    want = brute(rows, 0.6)
+    got = {r["doc_id"]: r["group_id"] for r in neardup.near_duplicates(docs_of(spark, rows)).collect()}
+    truth = groups_of(want, [i for i, _ in rows])
+    assert got == truth and len(got) >= 40
+
+
+def test_rows_that_share_a_number(spark):
+    rng = random.Random(32)
+    a, b = words(rng, 60), words(rng, 60)
+    rows = [(1, " ".join(a)), (2, " ".join(min(a, b))), (2, " ".join(max(a, b))), (3, " ".join(max(a, b))), (4, None), (4, "")]
+    got = {r["doc_id"]: r["group_id"] for r in neardup.near_duplicates(docs_of(spark, rows)).collect()}
+    assert got[3] == min(got[3], 2) and set(got) <= {2, 3}
+    kept = [r["doc_id"] for r in neardup.one_of_each(docs_of(spark, rows)).collect()]
+    assert kept.count(4) == 2
