@@ -1,4 +1,5 @@
 import random
+import re
 
 import numpy as np
 import pyarrow as pa
@@ -11,16 +12,19 @@ from tests.llm.helpers import SCHEMA, docs_of, empty, odd, words
 # Line deduplication
 
 
-def brute_runs(rows, t=3):
+def brute_runs(rows, t=3, long=50):
     seen, gone = set(), {}
     for d, text in sorted((d, x) for d, x in rows if d is not None and x is not None):
         lines = [x.strip(" \t\r") for x in text.split("\n")]
         lines = [x for x in lines if x]
-        for i in range(len(lines) - t + 1):
-            key = tuple(lines[i : i + t])
-            if key in seen:
-                gone.setdefault(d, set()).update(range(i, i + t))
-            seen.add(key)
+        for n in range(1, t + 1):
+            for i in range(len(lines) - n + 1):
+                key = tuple(lines[i : i + n])
+                if n < t and len(re.findall(r"[^ \t\r]+", " ".join(key))) < long:
+                    continue
+                if key in seen:
+                    gone.setdefault(d, set()).update(range(i, i + n))
+                seen.add(key)
     return gone
 
 
@@ -49,6 +53,22 @@ def test_line_runs_against_brute_force(spark):
             assert [x for x in left[d].split("\n") if x.strip(" \t\r")] == rest
 
 
+def test_long_lines_count_alone_and_in_pairs(spark):
+    rng = random.Random(4)
+    pool = [" ".join(words(rng, rng.choice((2, 24, 26, 49, 50, 70)))) for _ in range(30)]
+    rows = [(d, "\n".join(rng.choice(pool) if rng.random() < 0.7 else " ".join(words(rng, 5)) for _ in range(rng.randint(1, 5)))) for d in range(200)]
+    rows += [(900, rows[0][1] + "\n" + rows[0][1])]
+    want = brute_runs(rows)
+    got = {}
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 7)
+    for r in winnow.repeated_runs(docs_of(spark, rows)).collect():
+        got.setdefault(r["doc_id"], set()).update(range(r["start_line"], r["end_line"] + 1))
+    spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert got == want and len(want) > 50
+    line = pool[[len(x.split()) for x in pool].index(70)]
+    assert [(r["doc_id"], r["text"]) for r in winnow.dedup_lines(docs_of(spark, [(1, line), (2, line), (3, f"own\n{line}")])).orderBy("doc_id").collect()] == [(1, line), (3, "own")]
+
+
 def test_line_dedup_keeps_odd_rows(spark):
     docs = odd(spark)
     out = winnow.dedup_lines(docs)
