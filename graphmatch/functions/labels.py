@@ -18,13 +18,13 @@ STOPWORDS = ("of", "the", "and", "a", "in")
 #: Feature numbers are bits of a signature; they are the same for all graphs, so that models travel.
 FEATURES = {
     "identity": 0, "first_token": 1, "last_token": 2, "abbreviation": 3, "drop_last": 4, "bag_of_words": 5, "prefix": 6, "acronym": 7, "synonym": 8, "ontology": 9,
-    "date_gap": 10, "date_abbrev": 11, "range": 12, "unit": 13, "edit": 14, "jaccard": 15, "type_identity": 20, "type_ontology": 21,
-    "rel_identity": 30, "hop1": 31, "hop2": 32, "hop3": 33, "implicit1": 40, "implicit2": 41, "implicit3": 42,
+    "date_gap": 10, "date_abbrev": 11, "range": 12, "unit": 13, "edit": 14, "jaccard": 15, "type_identity": 20, "type_ontology": 21, "type_transformed": 22,
+    "rel_identity": 30, "rel_transformed": 34, "hop1": 31, "hop2": 32, "hop3": 33, "implicit1": 40, "implicit2": 41, "implicit3": 42,
 }
 
 W0 = {
     "identity": 3.0, "abbreviation": 2.0, "unit": 1.8, "synonym": 1.6, "acronym": 1.2, "ontology": 1.1, "date_gap": 1.0, "date_abbrev": 0.9, "drop_last": 0.9, "last_token": 0.8, "range": 0.8,
-    "prefix": 0.7, "first_token": 0.6, "edit": 0.6, "jaccard": 0.6, "bag_of_words": 0.5, "rel_identity": 1.0, "hop1": 1.5, "hop2": 0.6, "hop3": 0.2, "type_identity": 1.0, "type_ontology": 0.5,
+    "prefix": 0.7, "first_token": 0.6, "edit": 0.6, "jaccard": 0.6, "bag_of_words": 0.5, "rel_identity": 1.0, "rel_transformed": 0.5, "hop1": 1.5, "hop2": 0.6, "hop3": 0.2, "type_identity": 1.0, "type_ontology": 0.5, "type_transformed": 0.4,
     "implicit1": 0.8, "implicit2": 0.4, "implicit3": 0.1,
 }
 
@@ -129,17 +129,39 @@ def keys_of(labels: DataFrame, keep: list[str] | None = None, *, max_df: float |
     return out.select("tf", "key", *cols)
 
 
+def name_matches(d: Dialect, name: str, want: str) -> str:
+    """Whether a transformation but the identity leads from a normalised name, of a relation or a type, to what a query says."""
+    ways = [f"{f(d, name)} = {want}" for f in KEYED.values()]
+    inside = f"list_contains({bag_of_words(d, name)}, {want})" if d.name == "duckdb" else f"array_contains({bag_of_words(d, name)}, {want})"
+    return f"({name} <> {want} AND {want} <> '' AND ({' OR '.join([*ways, inside])}))"
+
+
 PLUGINS: dict[str, Callable[[Column, Column], Column]] = {}
+#: Real-valued features: a number in [0, 1] for a pair of labels, and the least value that counts.
+REALS: dict[str, tuple[Callable[[Column, Column], Column], float]] = {}
 
 
 def register_transformation(name: str, predicate: Callable[[Column, Column], Column], weight: float) -> int:
     """Adds a transformation on pairs of labels, (query label, graph label) to a boolean column; returns its feature number."""
+    number = new_feature(name, weight)
+    PLUGINS[name] = predicate
+    return number
+
+
+def register_real(name: str, value: Callable[[Column, Column], Column], weight: float, least: float) -> int:
+    """Adds a real-valued feature, (query label, graph label) to a number in [0, 1]; it counts weight * value from least on."""
+    number = new_feature(name, weight)
+    REALS[name] = (value, least)
+    return number
+
+
+def new_feature(name: str, weight: float) -> int:
     if name in FEATURES:
         raise ValueError(f"transformation {name} exists")
     number = max([49, *FEATURES.values()]) + 1
     if number > 62:
         raise ValueError("a signature has room for 62 features")
-    FEATURES[name], W0[name], PLUGINS[name] = number, weight, predicate
+    FEATURES[name], W0[name] = number, weight
     return number
 
 
@@ -160,3 +182,7 @@ def cosine(a: Column, b: Column) -> Column:
         return F.aggregate(F.zip_with(x, y, lambda p, q: p.cast("double") * q.cast("double")), F.lit(0.0), lambda s, v: s + v)
 
     return dot(a, b) / F.sqrt(dot(a, a) * dot(b, b))
+
+
+PLUGINS["edit"] = edit_similarity
+PLUGINS["jaccard"] = lambda query, label: (jaccard(query, label) >= 0.5) & (query != label)

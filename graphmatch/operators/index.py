@@ -33,6 +33,36 @@ def direct_postings(nodes: DataFrame, library: list[str] | None = None) -> DataF
     return labels.keys_of(nodes.select("node_id", "label").where("label is not null"), library).select("key", "tf", "node_id")
 
 
+def label_dictionary(nodes: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """labels(label_id, label) and members(label_id, node_id): each label once, under the hash of its text.
+
+    Ids are 64-bit hashes: among n labels two share one with a chance of n * n / 2**65; their nodes would then have the keys of both.
+    """
+    own = nodes.where("label is not null").select("node_id", "label", F.xxhash64("label").alias("label_id"))
+    return own.select("label_id", "label").distinct(), own.select("label_id", "node_id")
+
+
+def dictionary_postings(nodes: DataFrame, library: list[str] | None = None) -> tuple[DataFrame, DataFrame]:
+    """postings(key, tf, label_id) and members: keys are stored once a label, however many nodes have it."""
+    terms, members = label_dictionary(nodes)
+    return labels.keys_of(terms, library).select("key", "tf", "label_id").distinct(), members
+
+
+def write_dictionary_index(graph: Graph, path: str) -> Indexes:
+    """An index whose postings name labels of a dictionary; smaller than plain postings where labels repeat."""
+    post, members = dictionary_postings(graph.nodes)
+    post.repartition("key").sortWithinPartitions("key", "tf").write.mode("overwrite").option("parquet.bloom.filter.enabled#key", "true").parquet(f"{path}/postings")
+    members.repartition("label_id").sortWithinPartitions("label_id").write.mode("overwrite").option("parquet.bloom.filter.enabled#label_id", "true").parquet(f"{path}/members")
+    return open_dictionary_index(graph, path)
+
+
+def open_dictionary_index(graph: Graph, path: str) -> Indexes:
+    """The index as plain postings: a filter on keys reaches the scan, and the few labels that are left are joined with their nodes."""
+    spark = graph.nodes.sparkSession
+    post = spark.read.parquet(f"{path}/postings").join(spark.read.parquet(f"{path}/members"), "label_id").select("key", "tf", "node_id")
+    return Indexes(post, graph.attrs.where("nval is not null").select("node_id", "attr", "nval", "unit"), graph.attrs.where("tval is not null").select("node_id", "attr", "tval"), graph.nodes.select("node_id", "ntype"))
+
+
 def build_indexes(graph: Graph, path: str | None = None, *, max_df: float | None = None) -> Indexes:
     """Indexes of the graph; with a path, written there: postings by hash of the key and sorted within, so that a lookup
     reads few row groups; numbers and dates by ranges, so that the least and largest values of files stand for a tree.
@@ -56,9 +86,11 @@ def open_indexes(spark: SparkSession, path: str) -> Indexes:
 
 
 def append_index(spark: SparkSession, path: str, new_nodes: DataFrame, new_attrs: DataFrame) -> None:
+    from graphmatch.operators.state import keep
+
     """Adds the postings of nodes that the index has not yet; work grows with what is new, but for the anti-join on ids."""
     fresh = new_nodes.join(spark.read.parquet(f"{path}/nodes").select("node_id"), "node_id", "left_anti").dropDuplicates(["node_id"])
-    fresh = fresh.checkpoint() if spark.sparkContext._jsc.sc().getCheckpointDir().isDefined() else fresh.persist()
+    fresh = keep(fresh)
     attrs = new_attrs.join(fresh.select("node_id"), "node_id", "left_semi")
     direct_postings(fresh).repartition("key").sortWithinPartitions("key", "tf").write.mode("append").parquet(f"{path}/postings")
     attrs.where("nval is not null").select("node_id", "attr", "nval", "unit").write.mode("append").parquet(f"{path}/numbers")

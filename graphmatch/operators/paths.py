@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from graphmatch.functions.labels import W0
+from graphmatch.functions.labels import SPARK, W0, name_matches, norm
 from graphmatch.query import Batch
 from graphmatch.sources.ingest import SHIFT, TYPES, VALUE_TYPES, Graph
 
@@ -20,7 +20,8 @@ def edge_pairs(cands: DataFrame, batch: Batch, graph: Graph, weights: dict[str,
     """(query_id, qe, qa, qb, a, b, hops, mid, f_e): for each query edge the candidate pairs with a path of at most d hops, with the
     fewest hops and the smallest intermediates; hops beyond the direct edge start from candidates on both sides and meet.
 
-    Directions of data edges do not matter. A named relation adds its weight to direct edges with that name.
+    Directions of data edges do not matter. A named relation adds its weight to direct edges with that name (named 2), and that of a
+    transformed name to those that a transformation of their name leads to it (named 1).
     """
     if d < 1 or d > 3:
         raise ValueError("paths have 1 to 3 hops")
@@ -32,7 +33,10 @@ def edge_pairs(cands: DataFrame, batch: Batch, graph: Graph, weights: dict[str,
     a = c.join(q, [c["query_id"] == q["query_id"], c["qv"] == q["qa"]]).select(c["query_id"], "qe", "qa", "qb", q["rel"].alias("want"), "implicit", F.col("node_id").alias("a"))
     b = c.join(q, [c["query_id"] == q["query_id"], c["qv"] == q["qb"]]).select(c["query_id"], "qe", F.col("node_id").alias("b"))
     step = a.join(both.withColumnRenamed("rel", "r"), F.col("a") == F.col("u")).select("query_id", "qe", "qa", "qb", "want", "implicit", "a", "v", "r")
-    named = F.coalesce((F.regexp_replace(F.col("r"), "_", " ") == F.col("want")).cast("int"), F.lit(0))
+    named = F.lit(0)
+    if any(e.rel for x in batch.queries.values() for e in x.edges):
+        step = step.withColumn("rn", F.when(F.col("want").isNotNull(), norm("r")))
+        named = F.when(F.col("rn") == F.col("want"), 2).when(F.expr(name_matches(SPARK, "rn", "want")), 1).otherwise(0)
     direct = step.withColumnRenamed("v", "b").join(b, ["query_id", "qe", "b"]).select("query_id", "qe", "qa", "qb", "implicit", "a", "b", F.lit(1).alias("hops"), F.lit(None).cast("array<bigint>").alias("mid"), named.alias("named"))
     found = direct
     if d >= 2:
@@ -49,8 +53,13 @@ def edge_pairs(cands: DataFrame, batch: Batch, graph: Graph, weights: dict[str,
         best = found.groupBy("query_id", "qe", "qa", "qb", "implicit", "a", "b").agg(F.min("hops").alias("hops"), F.max("named").alias("named"), F.first("mid").alias("mid"))
     else:
         best = found.groupBy("query_id", "qe", "qa", "qb", "implicit", "a", "b").agg(F.min(F.struct("hops", (-F.col("named")).alias("n"), "mid")).alias("s")).select("query_id", "qe", "qa", "qb", "implicit", "a", "b", "s.hops", (-F.col("s.n")).alias("named"), "s.mid")
-    shown = F.when(F.col("implicit"), hop_weight("implicit", w)).otherwise(hop_weight("hop", w) + F.col("named") * F.lit(float(w.get("rel_identity", 0.0))))
-    return best.select("query_id", "qe", "qa", "qb", "a", "b", "hops", "mid", F.round(shown, 9).alias("f_e"), "named", "implicit")
+    return best.select("query_id", "qe", "qa", "qb", "a", "b", "hops", "mid", edge_weight(w).alias("f_e"), "named", "implicit")
+
+
+def edge_weight(w: dict[str, float]):
+    """The weight of a pair by its hops and named relation."""
+    name = F.when(F.col("named") == 2, float(w.get("rel_identity", 0.0))).when(F.col("named") == 1, float(w.get("rel_transformed", 0.0))).otherwise(0.0)
+    return F.round(F.when(F.col("implicit"), hop_weight("implicit", w)).otherwise(hop_weight("hop", w) + name), 9)
 
 
 def hop_weight(kind: str, w: dict[str, float]):

@@ -20,6 +20,7 @@ from pyspark.sql import functions as F
 from graphmatch.functions.labels import W0
 from graphmatch.operators import candidates as C
 from graphmatch.operators.index import Indexes, build_indexes
+from graphmatch.operators.model import LogLinear, Model
 from graphmatch.operators.paths import edge_pairs, reduce_candidates
 from graphmatch.operators.state import keep
 from graphmatch.query import Batch, QueryGraph, check
@@ -37,13 +38,19 @@ class Space:
     pairs: DataFrame
 
 
-def space(batch: Batch, graph: Graph, indexes: Indexes | None = None, weights: dict[str, float] | None = None, *, d: int = 1, type_mode: str = "filter", library: list[str] | None = None, reduce: bool = True, hold: bool = True) -> Space:
-    """Candidates by index lookup, their pairs, and both without what has no partner."""
+def space(batch: Batch, graph: Graph, indexes: Indexes | None = None, weights: dict[str, float] | None = None, *, d: int = 1, type_mode: str = "filter", library: list[str] | None = None, plugins: list[str] | None = None, words: str = "whole", siblings: bool = False, reduce: bool = True, hold: bool = True) -> Space:
+    """Candidates by index lookup, their pairs, and both without what has no partner.
+
+    plugins names registered transformations and real-valued features that take part; words and siblings are those of lookup.
+    """
     for q in batch.queries.values():
         check(q)
     w = weights or W0
     idx = indexes or build_indexes(graph)
-    cands = C.typed(C.signatures(C.lookup(batch, idx, library), w), batch, graph.nodes, w, type_mode)
+    raw = C.lookup(batch, idx, library, words, siblings)
+    if plugins:
+        raw = raw.withColumn("value", F.lit(1.0)).unionByName(C.plugged(batch, graph.nodes, plugins))
+    cands = C.typed(C.signatures(raw, w), batch, graph.nodes, w, type_mode)
     cands = keep(cands) if hold else cands
     pairs = edge_pairs(cands, batch, graph, w, d)
     pairs = keep(pairs) if hold else pairs
@@ -292,18 +299,21 @@ class Local:
     def __init__(self, q: QueryGraph, cands: dict[int, dict[int, float]], pairs: dict[int, dict[int, dict[int, float]]], sigs: dict[int, dict[int, int]] | None = None):
         self.q, self.cands, self.pairs, self.sigs = q, cands, pairs, sigs or {}
         self.near = q.neighbours()
-        self.reverse = {}
-        for e, rows in pairs.items():
-            back: dict[int, dict[int, float]] = {}
-            for a, bs in rows.items():
-                for b, w in bs.items():
-                    back.setdefault(b, {})[a] = w
-            self.reverse[e] = back
+        self.reverse: dict[int, dict[int, dict[int, float]]] = {}
+        self.sketch_edges: dict[int, dict[tuple[int, int], float]] | None = None
+        self.marks: dict[int, dict[tuple[int, int], int]] = {}
         self.rounds = self.visited = self.opened = 0
 
     def across(self, e: int, v: int) -> dict[int, dict[int, float]]:
         """Of an edge, from nodes of its end v."""
-        return self.pairs.get(e, {}) if self.q.edges[e].a == v else self.reverse.get(e, {})
+        if self.q.edges[e].a == v:
+            return self.pairs.get(e, {})
+        if e not in self.reverse:
+            back = self.reverse[e] = {}
+            for a, bs in self.pairs.get(e, {}).items():
+                for b, w in bs.items():
+                    back.setdefault(b, {})[a] = w
+        return self.reverse[e]
 
     def solve(self, allowed: dict[int, set[int]], eps: float, max_iter: int) -> tuple[float, tuple[int, ...]] | None:
         """The best match found by message passing among allowed nodes, scored exactly; None if none holds together."""
@@ -494,46 +504,86 @@ class Local:
         if k:
             del best[k:]
 
-    def all_matches(self, k: int) -> list[tuple[float, tuple[int, ...]]]:
+    def all_matches(self, k: int | None) -> list[tuple[float, tuple[int, ...]]]:
         """By enumeration of all matches."""
         best: list[tuple[float, tuple[int, ...]]] = []
         self.matches(None, None, best, [])
         return best[:k]
 
-    def sketched(self, k: int) -> list[tuple[float, tuple[int, ...]]]:
-        """By regions of the sketch, in the order of their bounds, until the k-th match beats the next bound."""
+    def groups_of(self, v: int, n: int, group: str) -> list[int]:
+        """The groups of a candidate: its set of transformations, or each of them."""
+        sig = self.sigs[v][n]
+        return [sig] if group == "signature" else [b for b in range(63) if (sig >> b) & 1]
+
+    def sketched(self, k: int, group: str = "signature", inner: str = "enumerate", refresh: bool = False) -> list[tuple[float, tuple[int, ...]]]:
+        """By regions of the sketch, in the order of their bounds, until the k-th match beats the next bound.
+
+        group "transformation" has each candidate in a group of each of its transformations, so that regions overlap. inner
+        is how a region is searched: by enumeration with bounds, or by message passing ("propagate"). refresh searches earlier
+        regions again that hold nodes whose best match has become better, until none changes; regions are searched
+        exactly, so that it finds nothing new on trees.
+        """
         groups: dict[int, dict[int, set[int]]] = {}
         nodes: dict[int, dict[int, float]] = {}
         for v, c in self.cands.items():
             for n, w in c.items():
-                g = self.sigs[v][n]
-                groups.setdefault(v, {}).setdefault(g, set()).add(n)
-                nodes.setdefault(v, {})[g] = max(w, nodes.get(v, {}).get(g, -math.inf))
-        edges: dict[int, dict[tuple[int, int], float]] = {}
-        for e, rows in self.pairs.items():
-            x, es = self.q.edges[e], edges.setdefault(e, {})
-            sa, sb = self.sigs[x.a], self.sigs[x.b]
-            for a, bs in rows.items():
-                ga = sa.get(a)
-                for b, w in bs.items():
-                    key = (ga, sb.get(b))
-                    if w > es.get(key, -math.inf):
-                        es[key] = w
+                for g in self.groups_of(v, n, group):
+                    groups.setdefault(v, {}).setdefault(g, set()).add(n)
+                    nodes.setdefault(v, {})[g] = max(w, nodes.get(v, {}).get(g, -math.inf))
+        edges = self.sketch_edges if group == "signature" and self.sketch_edges is not None else {}
+        if not edges:
+            for e, rows in self.pairs.items():
+                x, es = self.q.edges[e], edges.setdefault(e, {})
+                for a, bs in rows.items():
+                    for b, w in bs.items():
+                        if a in self.cands[x.a] and b in self.cands[x.b]:
+                            for key in itertools.product(self.groups_of(x.a, a, group), self.groups_of(x.b, b, group)):
+                                if w > es.get(key, -math.inf):
+                                    es[key] = w
         order = join_order(self.q)
         best: list[tuple[float, tuple[int, ...]]] = []
+        at_node: dict[tuple[int, int], float] = {}
+        earlier: list[dict[int, int]] = []
+
+        def search_region(region: dict[int, int]) -> None:
+            inside = {v: groups[v][g] for v, g in region.items()}
+            if inner == "propagate":
+                part = Local(self.q, {v: {n: self.cands[v][n] for n in c} for v, c in inside.items()}, self.pairs, self.sigs)
+                best.extend(part.kbest(k))
+                self.rounds += part.rounds
+            else:
+                most = [0.0] * (len(order) + 1)
+                for i in range(len(order) - 1, -1, -1):
+                    v, es = order[i]
+                    most[i] = most[i + 1] + nodes[v][region[v]] + sum(edges[e][region[self.q.edges[e].a], region[self.q.edges[e].b]] for e in es)
+                # Regions that overlap find some matches again, which must not push others out.
+                found = best if group == "signature" else []
+                self.matches(k, inside, found, most)
+                best.extend(found if found is not best else ())
+            best[:] = sorted(set(best), key=lambda x: (-x[0], x[1]))[:k]
+
         for bound, region in regions(self.q, {n.qv: nodes.get(n.qv, {}) for n in self.q.nodes}, edges):
             if len(best) >= k and best[k - 1][0] > round(bound, 9):
                 break
             self.opened += 1
-            most = [0.0] * (len(order) + 1)
-            for i in range(len(order) - 1, -1, -1):
-                v, es = order[i]
-                most[i] = most[i + 1] + nodes[v][region[v]] + sum(edges[e][region[self.q.edges[e].a], region[self.q.edges[e].b]] for e in es)
-            self.matches(k, {v: groups[v][g] for v, g in region.items()}, best, most)
+            search_region(region)
+            earlier.append(region)
+            while refresh:
+                moved = set()
+                for score, m in best:
+                    for n, x in zip(self.q.nodes, m, strict=True):
+                        if score > at_node.get((n.qv, x), -math.inf):
+                            at_node[n.qv, x] = score
+                            moved.add((n.qv, x))
+                touched = [r for r in earlier[:-1] if any(x in groups[v][r[v]] for v, x in moved)]
+                if not touched:
+                    break
+                for r in touched:
+                    search_region(r)
         return best
 
 
-GROUPED = {"sketch": lambda x, k: x.sketched(k), "exhaustive": lambda x, k: x.all_matches(k), "direct": lambda x, k: x.kbest(k), "conditioned": lambda x, k: x.conditioned(k)}
+GROUPED = {"sketch": lambda x, k: x.sketched(k), "sketch_by_transformation": lambda x, k: x.sketched(k, "transformation"), "sketch_propagate": lambda x, k: x.sketched(k, "transformation", "propagate", True), "exhaustive": lambda x, k: x.all_matches(k), "direct": lambda x, k: x.kbest(k), "conditioned": lambda x, k: x.conditioned(k)}
 TIMED = MATCH + ", seconds double, candidates bigint, pairs bigint, visited bigint, regions_opened bigint, propagations bigint"
 
 
@@ -552,15 +602,15 @@ def search_grouped(s: Space, method: str = "sketch") -> DataFrame:
         began = time.perf_counter()
         found = run_one(x, queries[i].k)
         took = time.perf_counter() - began
-        work = {"seconds": took, "candidates": sum(map(len, x.cands.values())), "pairs": int((frame["kind"] == 1).sum()), "visited": x.visited, "regions_opened": x.opened, "propagations": x.rounds}
+        work = {"seconds": took, "candidates": sum(map(len, x.cands.values())), "pairs": sum(len(b) for rows in x.pairs.values() for b in rows.values()), "visited": x.visited, "regions_opened": x.opened, "propagations": x.rounds}
         rows = found or [(None, [])]
         return pd.DataFrame({"query_id": i, "rank": pd.array([r + 1 for r in range(len(found))] or [None], dtype="Int32"), "score": [r[0] for r in rows], "nodes": [list(r[1]) for r in rows], **work})
 
-    return grouped(s).groupBy("query_id").applyInPandas(run, TIMED)
+    return grouped(s, method == "sketch").groupBy("query_id").applyInPandas(run, TIMED)
 
 
-def pool_grouped(s: Space, limit: int) -> DataFrame:
-    """(query_id, nodes, sigs): the best limit matches of each query, each query enumerated in one group."""
+def pool_grouped(s: Space, limit: int | None = None) -> DataFrame:
+    """(query_id, nodes, sigs): the best limit matches of each query, all if None, each query enumerated in one group."""
     queries = s.batch.queries
 
     def run(frame: pd.DataFrame) -> pd.DataFrame:
@@ -574,32 +624,67 @@ def pool_grouped(s: Space, limit: int) -> DataFrame:
     return grouped(s).groupBy("query_id").applyInPandas(run, "query_id int, nodes array<bigint>, sigs array<bigint>")
 
 
-def reweigh(s: Space, weights: dict[str, float]) -> Space:
-    """The same candidates and pairs under other weights; nothing is searched again."""
-    from graphmatch.operators.paths import hop_weight
+def pool_kinds(s: Space, origins: dict[int, set[tuple[int, ...]]]) -> DataFrame:
+    """(query_id, sigs, marks, n, n_origin): all matches of each query by kind, that is by the signatures of their nodes and the marks of their edges.
 
-    shown = F.when(F.col("implicit"), hop_weight("implicit", weights)).otherwise(hop_weight("hop", weights) + F.col("named") * F.lit(float(weights.get("rel_identity", 0.0))))
-    return Space(s.batch, s.cands.withColumn("f", C.weight_sum(F.col("sig"), weights)), s.pairs.withColumn("f_e", F.round(shown, 9)))
+    A mark is the hops of an edge, 4 * named and 16 if it is implicit. Matches of one kind have the same features, so that kinds with
+    their counts are all that the likelihood needs: no match is left out, and their number doesn't grow with the graph.
+    """
+    queries = s.batch.queries
+
+    def run(frame: pd.DataFrame) -> pd.DataFrame:
+        i = int(frame["query_id"].iloc[0])
+        q, x = queries[i], local_of(queries[i], frame)
+        qvs = [n.qv for n in q.nodes]
+        place = {v: k for k, v in enumerate(qvs)}
+        wanted = origins.get(i, set())
+        count: dict[tuple, list[int]] = {}
+        for _, m in x.all_matches(None):
+            kind = (tuple(x.sigs[v][n] for v, n in zip(qvs, m, strict=True)), tuple(x.marks[e][m[place[y.a]], m[place[y.b]]] for e, y in enumerate(q.edges)))
+            have = count.setdefault(kind, [0, 0])
+            have[0] += 1
+            have[1] += m in wanted
+        rows = sorted(count.items())
+        return pd.DataFrame({"query_id": pd.Series([i] * len(rows), dtype="int32"), "sigs": pd.Series([list(k[0]) for k, _ in rows], dtype=object), "marks": pd.Series([list(k[1]) for k, _ in rows], dtype=object), "n": pd.Series([c[0] for _, c in rows], dtype="int64"), "n_origin": pd.Series([c[1] for _, c in rows], dtype="int64")})
+
+    return grouped(s).groupBy("query_id").applyInPandas(run, "query_id int, sigs array<bigint>, marks array<int>, n bigint, n_origin bigint")
+
+
+def reweigh(s: Space, weights: dict[str, float] | Model) -> Space:
+    """The same candidates and pairs under other weights or another model; nothing is searched again."""
+    model = LogLinear(weights) if isinstance(weights, dict) else weights
+    return Space(s.batch, s.cands.withColumn("f", model.node(s.cands)), s.pairs.withColumn("f_e", model.edge()))
 
 
 def local_of(q: QueryGraph, frame: pd.DataFrame) -> Local:
-    """From rows (kind, v, n, m, w): candidates have kind 0 and m their signature, pairs kind 1 with v their edge."""
+    """From rows (kind, v, n, m, w, x): candidates have kind 0 and m their signature, pairs kind 1 with v their edge and x their mark, edges of the sketch kind 2."""
     cands: dict[int, dict[int, float]] = {n.qv: {} for n in q.nodes}
     sigs: dict[int, dict[int, int]] = {n.qv: {} for n in q.nodes}
     pairs: dict[int, dict[int, dict[int, float]]] = {e: {} for e in range(len(q.edges))}
-    for kind, v, n, m, w in zip(frame["kind"], frame["v"], frame["n"], frame["m"], frame["w"], strict=True):
+    marks: dict[int, dict[tuple[int, int], int]] = {e: {} for e in range(len(q.edges))}
+    upper: dict[int, dict[tuple[int, int], float]] = {e: {} for e in range(len(q.edges))}
+    for kind, v, n, m, w, x in zip(*(frame[c].tolist() for c in ("kind", "v", "n", "m", "w", "x")), strict=True):
         if kind == 0:
             cands[v][n], sigs[v][n] = w, m
+        elif kind == 2:
+            upper[v][n, m] = w
         else:
             pairs[v].setdefault(n, {})[m] = w
-    return Local(q, cands, pairs, sigs)
+            marks[v][n, m] = x
+    out = Local(q, cands, pairs, sigs)
+    out.marks = marks
+    out.sketch_edges = upper if any(upper.values()) else None
+    return out
 
 
-def grouped(s: Space) -> DataFrame:
-    """Candidates and pairs of all queries as one table, for a group a query."""
-    c = s.cands.select("query_id", F.lit(0).alias("kind"), F.col("qv").alias("v"), F.col("node_id").alias("n"), F.col("sig").alias("m"), F.col("f").alias("w"))
-    p = s.pairs.select("query_id", F.lit(1).alias("kind"), F.col("qe").alias("v"), F.col("a").alias("n"), F.col("b").alias("m"), F.col("f_e").alias("w"))
-    return c.unionByName(p)
+def grouped(s: Space, sketch: bool = False) -> DataFrame:
+    """Candidates and pairs of all queries as one table, for a group a query; with the edges of their sketches, aggregated before."""
+    c = s.cands.select("query_id", F.lit(0).alias("kind"), F.col("qv").alias("v"), F.col("node_id").alias("n"), F.col("sig").alias("m"), F.col("f").alias("w"), F.lit(0).alias("x"))
+    p = s.pairs.select("query_id", F.lit(1).alias("kind"), F.col("qe").alias("v"), F.col("a").alias("n"), F.col("b").alias("m"), F.col("f_e").alias("w"), (F.col("hops") + 4 * F.col("named") + 16 * F.col("implicit").cast("int")).cast("int").alias("x"))
+    out = c.unionByName(p)
+    if sketch:
+        out = out.unionByName(hyper_edges(s).select("query_id", F.lit(2).alias("kind"), F.col("qe").alias("v"), F.col("ga").alias("n"), F.col("gb").alias("m"), F.col("ub").alias("w"), F.lit(0).alias("x")))
+    return out
 
 
 def direct_propagation(s: Space, *, eps: float = 1e-6, max_iter: int = 20) -> DataFrame:
@@ -748,18 +833,30 @@ def topk(s: Space, *, edges: str = "existential", per_round: int = 4, max_rounds
     return spark.createDataFrame([(i, r + 1, x[0], list(x[1])) for i, b in best.items() for r, x in enumerate(b)], MATCH)
 
 
-def search(graph: Graph, batch: Batch, *, indexes: Indexes | None = None, weights: dict[str, float] | None = None, method: str = "sketch", d: int = 1, type_mode: str = "filter", pin_identical: bool = False, **options) -> DataFrame:
-    """Ranked matches by method: sketch, tree, direct, exhaustive or naive."""
+def search(graph: Graph, batch: Batch, *, indexes: Indexes | None = None, weights: dict[str, float] | None = None, method: str = "sketch", d: int = 1, type_mode: str = "filter", pin_identical: bool = False, plugins: list[str] | None = None, words: str = "whole", siblings: bool = False, model: Model | None = None, **options) -> DataFrame:
+    """Ranked matches by method: sketch, tree, direct, exhaustive or naive. plugins, words and siblings are those of space.
+
+    model is a ranking model other than the log-linear one of the weights.
+    """
     if method not in ("sketch", "tree", "direct", "exhaustive", "naive"):
         raise ValueError(f"unknown method {method}")
     if method == "naive":
         w = weights or W0
-        cands = C.typed(C.signatures(C.scan(batch, graph), w), batch, graph.nodes, w, type_mode)
+        cands = C.typed(C.signatures(C.scan(batch, graph, plugins), w), batch, graph.nodes, w, type_mode)
         s = Space(batch, cands, edge_pairs(cands, batch, graph, w, d))
     else:
-        s = space(batch, graph, indexes, weights, d=d, type_mode=type_mode)
-    out = {"sketch": topk, "tree": tree_search, "direct": direct_propagation, "exhaustive": exhaustive, "naive": exhaustive}[method](s, **options)
-    return pinned(out, s) if pin_identical else out
+        s = space(batch, graph, indexes, weights, d=d, type_mode=type_mode, plugins=plugins, words=words, siblings=siblings)
+    if model is not None:
+        s = reweigh(s, model)
+    run = {"sketch": topk, "tree": tree_search, "direct": direct_propagation, "exhaustive": exhaustive, "naive": exhaustive}[method]
+    out = run(s, **options)
+    if not pin_identical:
+        return out
+    # Matches with all labels identical come first whatever they score, so that they are searched for by themselves too.
+    same = run(Space(batch, s.cands.where("(sig & 1) = 1"), s.pairs.where("hops = 1")), **options)
+    both = out.select("query_id", "score", "nodes").unionByName(same.select("query_id", "score", "nodes")).distinct()
+    ahead = pinned(both.withColumn("rank", F.lit(0)), s)
+    return ahead.join(limits(batch, ahead.sparkSession), "query_id").where("rank <= k").select("query_id", "rank", "score", "nodes")
 
 
 def pinned(matches: DataFrame, s: Space) -> DataFrame:
@@ -784,3 +881,15 @@ def explain(matches: DataFrame, s: Space) -> DataFrame:
     each = matches.select("query_id", "rank", F.posexplode("nodes").alias("j", "node_id")).join(places, ["query_id", "j"]).join(s.cands.select("query_id", "qv", "node_id", "sig"), ["query_id", "qv", "node_id"])
     on = F.expr("transform(filter(names, x -> (shiftright(sig, x.b) & 1) = 1), x -> x.f)")
     return each.withColumn("names", names).select("query_id", "rank", "qv", "node_id", on.alias("transformations"))
+
+
+def explain_edges(matches: DataFrame, s: Space) -> DataFrame:
+    """(query_id, rank, qe, hops, mid, hint): over how many hops each query edge holds, and how the query could be refined.
+
+    An implicit edge that is a direct one can be drawn; an edge over a path can be replaced by the nodes on it.
+    """
+    spark = matches.sparkSession
+    ends = F.broadcast(spark.createDataFrame([(i, e, [n.qv for n in q.nodes].index(x.a), [n.qv for n in q.nodes].index(x.b)) for i, q in s.batch.queries.items() for e, x in enumerate(q.edges)], "query_id int, qe int, ia int, ib int"))
+    each = matches.join(ends, "query_id").select("query_id", "rank", "qe", F.expr("nodes[ia]").alias("a"), F.expr("nodes[ib]").alias("b"))
+    hint = F.when(F.col("implicit") & (F.col("hops") == 1), "draw this edge").when(F.col("hops") > 1, "add the nodes on the path")
+    return each.join(s.pairs, ["query_id", "qe", "a", "b"]).select("query_id", "rank", "qe", "hops", "mid", hint.alias("hint"))

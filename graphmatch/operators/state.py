@@ -12,18 +12,25 @@ from graphmatch.operators.index import Indexes, build_indexes, open_indexes
 from graphmatch.sources.ingest import Graph
 
 
+def own_folder(spark: SparkSession, name: str) -> str:
+    """A folder of this machine, for local sessions without a shared one, as in tests; on a cluster its executors would not see it."""
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir has to name a folder that all executors share")
+    return tempfile.mkdtemp(prefix=f"{name}-")
+
+
 def keep(df: DataFrame) -> DataFrame:
     """The rows in the shared folder, with the lineage cut; a folder of our own is set only where the session has none."""
     spark = df.sparkSession
     if not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="graph-"))
+        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or own_folder(spark, "graph"))
     return df.checkpoint()
 
 
 def scratch(spark: SparkSession, name: str) -> str:
     """A new folder in the shared one; a local one only where none is set, as in tests."""
     base = spark.conf.get("spark.checkpoint.dir", None)
-    return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}" if base else f"{tempfile.mkdtemp()}/{name}"
+    return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}" if base else f"{own_folder(spark, name)}/{name}"
 
 
 class Adjacency(Graph):

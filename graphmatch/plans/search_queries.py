@@ -12,9 +12,10 @@ from graphmatch.functions import semantic
 from graphmatch.operators import candidates as C
 from graphmatch.operators import index as I
 from graphmatch.operators import search as S
+from graphmatch.operators.model import NoisyOr
 from graphmatch.operators.state import scratch
 from graphmatch.plans import oracle as O
-from graphmatch.query import Batch, QueryGraph, connect, keyword_query, make, parse_query
+from graphmatch.query import Batch, QueryGraph, connect, keyword_query, make, parse_query, related
 from graphmatch.sources.ingest import graph_ctes, load_graph
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -151,9 +152,11 @@ def idx_scan_equals_lookup(spark: SparkSession, sf: str) -> DataFrame:
     return a.exceptAll(b).unionByName(b.exceptAll(a)).agg(F.count("*").alias("n_different"))
 
 
-@query("idx_numeric_lookup", f"WITH {graph_ctes('star')} SELECT node_id, attr, nval FROM attrs WHERE attr = 'size' AND nval BETWEEN 27 AND 33")
+@query("idx_numeric_lookup", f"WITH {graph_ctes('star')} SELECT DISTINCT node_id, {L.FEATURES['range']} AS feature FROM attrs WHERE nval BETWEEN 27 AND 33")
 def idx_numeric_lookup(spark: SparkSession, sf: str) -> DataFrame:
-    return load_graph(spark, sf).attrs.where("attr = 'size' AND nval BETWEEN 27 AND 33").select("node_id", "attr", "nval")
+    """A range of numbers by the written index: the batch's ranges reach its sorted files."""
+    idx = I.build_indexes(load_graph(spark, sf), scratch(spark, "numbers"))
+    return C.lookup(Batch({0: make(["27-33"])}), idx).where(F.col("feature") == L.FEATURES["range"]).select("node_id", "feature").distinct()
 
 
 _CLOSURE = f"WITH RECURSIVE e AS (SELECT * FROM {semantic.values_sql(semantic.HIERARCHY, 'child, parent')}), up AS (SELECT child AS term, parent AS ancestor, 1 AS depth FROM e UNION ALL SELECT up.term, e.parent, up.depth + 1 FROM up JOIN e ON up.ancestor = e.child WHERE up.depth < {{d}}) SELECT term, ancestor, CAST(depth AS INTEGER) AS depth FROM up"
@@ -252,10 +255,98 @@ def base_naive(spark: SparkSession, sf: str) -> DataFrame:
     return flat(S.search(load_graph(spark, sf), Batch({0: q}), method="naive"), q)
 
 
-@query("identical_first", O.match_sql(make(["plate"], k=20)))
+_LOW = {**L.W0, "identity": 0.1, "last_token": 3.0, "bag_of_words": 2.0}
+_PIN = make([("red plate", "part")], k=60)
+
+
+@query("identical_first", f"{O.ctes(_PIN, w=_LOW)} SELECT CAST(row_number() OVER (ORDER BY sig & 1 DESC, f DESC, node_id) AS INTEGER) AS rank, f AS score, node_id AS n0 FROM c0 ORDER BY sig & 1 DESC, f DESC, node_id LIMIT 60")
 def identical_first(spark: SparkSession, sf: str) -> DataFrame:
-    q = make(["plate"], k=20)
-    return flat(S.search(load_graph(spark, sf), Batch({0: q}), method="tree", pin_identical=True), q)
+    """Identical matches first, under weights that would put others before them."""
+    return flat(S.search(load_graph(spark, sf), Batch({0: _PIN}), weights=_LOW, method="tree", pin_identical=True), _PIN)
+
+
+# Plug-ins, real-valued features, names of relations and types, and several words, in whole searches
+
+if "word_overlap" not in L.FEATURES:
+    L.register_real("word_overlap", L.jaccard, 1.5, 0.3)
+
+_N = L.DUCKDB.norm("label")
+_EDIT_Q = make(["red plte", ("1998-10", "order")], [(0, 1)], k=20)
+_JAC_Q = make([("old plate red", "part"), ("1998-10", "order")], [(0, 1)], k=20)
+
+
+def _words_of(x: str) -> str:
+    return f"list_distinct(string_split({x}, ' '))"
+
+
+def _overlap(text: str) -> str:
+    return f"(CAST(len(list_intersect({_words_of(_N)}, {_words_of(repr(text))})) AS DOUBLE) / len(list_distinct(list_concat({_words_of(_N)}, {_words_of(repr(text))}))))"
+
+
+@query("topk_plugin_edit", O.match_sql(_EDIT_Q, more={n.qv: f"SELECT node_id, {L.FEATURES['edit']} FROM nodes WHERE levenshtein({_N}, '{n.label}') <= 2 AND {_N} <> '{n.label}' AND {_N} <> ''" for n in make(['red plte', '1998 10'], []).nodes}))
+def topk_plugin_edit(spark: SparkSession, sf: str) -> DataFrame:
+    """A misspelt label found through edit distance, in a search."""
+    return flat(S.search(load_graph(spark, sf), Batch({0: _EDIT_Q}), plugins=["edit"]), _EDIT_Q)
+
+
+@query("topk_plugin_jaccard", O.match_sql(_JAC_Q, more={n.qv: f"SELECT node_id, {L.FEATURES['jaccard']} FROM nodes WHERE {_overlap(n.label)} >= 0.5 AND {_N} <> '{n.label}' AND {_N} <> ''" for n in make(['old plate red', '1998 10'], []).nodes}))
+def topk_plugin_jaccard(spark: SparkSession, sf: str) -> DataFrame:
+    """Labels found by the overlap of their words, as a predicate, in a search."""
+    return flat(S.search(load_graph(spark, sf), Batch({0: _JAC_Q}), plugins=["jaccard"]), _JAC_Q)
+
+
+_REAL = f"""{O.ctes(make(['old plate red', '1998-10'], []))}, r AS (SELECT node_id, max({_overlap('old plate red')}) AS v FROM nodes WHERE {_overlap('old plate red')} >= 0.3 AND {_N} <> '' GROUP BY node_id),
+both0 AS (SELECT coalesce(c0.node_id, r.node_id) AS node_id, round(coalesce(f, 0) + 1.5 * coalesce(v, 0), 9) AS f FROM c0 FULL JOIN r ON c0.node_id = r.node_id)
+SELECT CAST(row_number() OVER (ORDER BY f DESC, node_id) AS INTEGER) AS rank, f AS score, node_id AS n0 FROM both0 ORDER BY f DESC, node_id LIMIT 20"""
+_REAL_Q = make(["old plate red"], k=20)
+
+
+@query("topk_real_valued", _REAL)
+def topk_real_valued(spark: SparkSession, sf: str) -> DataFrame:
+    """A feature whose value in [0, 1] scales its weight, in a search."""
+    return flat(S.search(load_graph(spark, sf), Batch({0: _REAL_Q}), plugins=["word_overlap"]), _REAL_Q)
+
+
+_REL_Q = make(["r. plate", ("1998-10", "order"), ("supplier", "supplier")], [(0, 1, "con"), (1, 2, "shipped")], k=20)
+
+
+@query("topk_edge_label", O.match_sql(_REL_Q))
+def topk_edge_label(spark: SparkSession, sf: str) -> DataFrame:
+    """Names of relations found through transformations: a prefix and a first word."""
+    return flat(S.search(load_graph(spark, sf), Batch({0: _REL_Q})), _REL_Q)
+
+
+_TYPE_Q = make([("PROMO", "pt"), ("red plate", "part")], [(0, 1)], k=20)
+
+
+@query("topk_type_label", O.match_sql(_TYPE_Q))
+def topk_type_label(spark: SparkSession, sf: str) -> DataFrame:
+    """A type found through a transformation of its name: an acronym."""
+    return flat(S.search(load_graph(spark, sf), Batch({0: _TYPE_Q})), _TYPE_Q)
+
+
+_BAG = make(["plate red", "gizmo old"])
+
+
+def _bag(mode: str) -> None:
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        raw = C.lookup(Batch({0: _BAG}), I.build_indexes(load_graph(spark, sf)), words=mode)
+        return raw.where(F.col("feature") == L.FEATURES["bag_of_words"]).select("qv", "node_id").distinct()
+
+    test = " UNION ALL ".join(f"SELECT {n.qv} AS qv, node_id FROM words WHERE list_has_{mode}(w, {n.label.split(' ')!r})" for n in _BAG.nodes)
+    query(f"tf_bag_{mode}", f"WITH {graph_ctes('star')}, words AS (SELECT node_id, {_words_of(_N)} AS w FROM nodes) SELECT CAST(qv AS INTEGER) AS qv, node_id FROM ({test})")(run)
+
+
+_bag("any")
+_bag("all")
+_SIB = make(["bolt", "europe"])
+
+
+@query("tf_ontology_siblings", f"WITH {graph_ctes('star')}, {O.key_ctes()} SELECT CAST(qv AS INTEGER) AS qv, node_id FROM (" + " UNION ".join(f"SELECT {n.qv} AS qv, node_id FROM keys WHERE tf IN (0, {L.FEATURES['last_token']}) AND key IN ({', '.join(repr(x) for x in related(n.label.lower(), siblings=True))})" for n in _SIB.nodes) + ")")
+def tf_ontology_siblings(spark: SparkSession, sf: str) -> DataFrame:
+    """Terms beside, above and below in the hierarchy."""
+    raw = C.lookup(Batch({0: _SIB}), I.build_indexes(load_graph(spark, sf)), siblings=True)
+    return raw.where(F.col("feature") == L.FEATURES["ontology"]).select("qv", "node_id").distinct()
 
 
 SMALL = make([("red plate", "part"), ("1998-10", "order"), ("customer", "customer")], [(0, 1), (1, 2)], k=20)
@@ -338,3 +429,49 @@ ENTRY = make(["r. plate", ("order", "order"), ("customer", "customer"), "BUILDIN
 def entry_tree(spark: SparkSession, sf: str) -> DataFrame:
     return flat(S.tree_search(S.space(Batch({0: ENTRY}), load_graph(spark, sf))), ENTRY)
 
+
+
+# Models, dictionaries, groups by transformation
+
+_OR = NoisyOr.of_weights()
+_OR_Q = make(["r. plate", ("1998-10", "order")], [(0, 1)], k=20)
+
+
+def _doubt(v: int) -> str:
+    return " * ".join(f"(CASE WHEN (c{v}.sig >> {b}) & 1 = 1 THEN {1 - _OR.reasons[f]!r}::DOUBLE ELSE 1::DOUBLE END)" for f, b in L.FEATURES.items() if f in L.W0 and b < 30)
+
+
+@query("model_noisy_or", O.match_sql(_OR_Q, score=f"round(round(ln(1 - CAST({_doubt(0)} AS DOUBLE)), 9) + round(ln(1 - CAST({_doubt(1)} AS DOUBLE)), 9) + round(ln({_OR.reasons['hop1']!r}::DOUBLE), 9), 9)"))
+def model_noisy_or(spark: SparkSession, sf: str) -> DataFrame:
+    """The same search under another probabilistic model."""
+    return flat(S.search(load_graph(spark, sf), Batch({0: _OR_Q}), model=_OR), _OR_Q)
+
+
+@query("idx_label_dictionary", f"WITH {graph_ctes('star')} SELECT label, CAST(count(*) AS BIGINT) AS n_nodes FROM nodes WHERE label IS NOT NULL GROUP BY label")
+def idx_label_dictionary(spark: SparkSession, sf: str) -> DataFrame:
+    """Each label once, with how many nodes have it."""
+    terms, members = I.label_dictionary(load_graph(spark, sf).nodes)
+    return terms.join(members.groupBy("label_id").agg(F.count("*").alias("n_nodes")), "label_id").select("label", "n_nodes")
+
+
+@query("idx_dictionary_lookup", f"WITH {graph_ctes('star')}, {O.key_ctes()} SELECT CAST(qv AS INTEGER) AS qv, node_id, CAST(feature AS INTEGER) AS feature FROM ({_LOOK})")
+def idx_dictionary_lookup(spark: SparkSession, sf: str) -> DataFrame:
+    """The lookup of idx_string_lookup, by a written index with a dictionary of labels."""
+    g = load_graph(spark, sf)
+    return C.lookup(Batch({0: LOOKUP}), I.write_dictionary_index(g, scratch(spark, "dictionary"))).select("qv", "node_id", "feature").distinct()
+
+
+for _m in ("sketch_by_transformation", "sketch_propagate"):
+
+    def _by(spark: SparkSession, sf: str, m: str = _m) -> DataFrame:
+        return flat(S.search_grouped(S.space(Batch({0: SMALL}), load_graph(spark, sf)), m).where("rank is not null"), SMALL)
+
+    query(f"topk_{_m}", O.match_sql(SMALL))(_by)
+
+
+@query("explain_edges")
+def explain_edges(spark: SparkSession, sf: str) -> DataFrame:
+    """Hops of each edge of the best matches, with a hint for the query's refinement."""
+    q = SEARCHES["score_implicit"][0]
+    s = S.space(Batch({0: q}), load_graph(spark, sf), d=2)
+    return S.explain_edges(S.tree_search(s), s).select("rank", "qe", "hops", "hint")

@@ -2,20 +2,20 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphmatch.functions import labels as L
 from graphmatch.functions.semantic import values_sql
 from graphmatch.operators import baselines, learning, measures
-from graphmatch.operators import candidates as C
 from graphmatch.operators import index as I
 from graphmatch.operators import search as S
 from graphmatch.plans import oracle as O
 from graphmatch.plans import workloads as W
 from graphmatch.plans.search_queries import SMALL, flat
 from graphmatch.query import Batch, make
-from graphmatch.sources.ingest import SHIFT, TYPES, graph_ctes, load_graph
+from graphmatch.sources.ingest import graph_ctes, load_graph
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
@@ -64,7 +64,7 @@ def identical_matches(spark: SparkSession, sf: str) -> DataFrame:
     """Matches with labels as they are, here over a path of two hops."""
     q = make(["red plate", "1-URGENT"], [(0, 1)])
     s = S.space(Batch({0: q}), load_graph(spark, sf), d=2)
-    return S.enumerate_query(S.Space(s.batch, s.cands.where("sig & 1 = 1"), s.pairs.where("hops = 2")), 0).select(F.col("nodes")[0].alias("n0"), F.col("nodes")[1].alias("n1"))
+    return learning.identical_matches(s, hops=2).select(F.col("nodes")[0].alias("n0"), F.col("nodes")[1].alias("n1"))
 
 
 def _trained(spark: SparkSession, sf: str) -> tuple:
@@ -98,37 +98,47 @@ _POOL = f"{O.ctes(SMALL)}, m AS ({O.joined(SMALL, f'{O.total(SMALL)} AS score, c
 _SAME = "(s0 & 1) + (s1 & 1) + (s2 & 1)"
 
 
-def _pool(spark: SparkSession, sf: str) -> DataFrame:
-    return S.enumerate_query(S.space(Batch({0: SMALL}), load_graph(spark, sf), hold=False), 0)
+def _best(spark: SparkSession, sf: str) -> learning.Training:
+    """All matches of the query by kind; wanted is one of the best."""
+    s = S.space(Batch({0: SMALL}), load_graph(spark, sf))
+    best = S.tree_search(s).where("rank = 1").first()
+    return learning.training_of(s, {0: {tuple(best["nodes"])} if best else set()}, 0.0)
 
 
 @query("loglik_at_w", f"{_POOL}, b AS (SELECT max(score) AS top, ln(sum(exp(score - (SELECT max(score) FROM m)))) + max(score) AS log_z FROM m) SELECT round(top - log_z, 6) AS loglik FROM b")
 def loglik_at_w(spark: SparkSession, sf: str) -> DataFrame:
     """The log-likelihood of a best match at the frozen weights, against all matches of the query."""
-    m = _pool(spark, sf).select(F.lit(0).alias("g"), F.col("score").alias("v"))
-    z = S.log_sum_exp(m, ["g"])
-    return m.groupBy("g").agg(F.max("v").alias("top")).join(z, "g").select(F.round(F.col("top") - F.col("v"), 6).alias("loglik"))
+    t = _best(spark, sf)
+    value, _ = t.objective(np.array([L.W0[f] for f in t.names]), 0.0)
+    return spark.createDataFrame([(round(-value, 6),)], "loglik double")
 
 
 @query("gradient_at_w", f"{_POOL}, p AS (SELECT exp(score - (SELECT max(score) FROM m)) AS e, {_SAME} AS x_identity, {' + '.join(f'((s{i} >> 5) & 1)' for i in range(3))} AS x_words FROM m) SELECT 'identity' AS feature, round(sum(e * x_identity) / sum(e), 6) AS expected FROM p UNION ALL SELECT 'bag_of_words', round(sum(e * x_words) / sum(e), 6) FROM p")
 def gradient_at_w(spark: SparkSession, sf: str) -> DataFrame:
-    """Expected feature counts at the frozen weights: what the gradient takes off the observed ones."""
-    m = _pool(spark, sf)
-    top = F.broadcast(m.agg(F.max("score").alias("top")))
-    e = m.crossJoin(top).withColumn("e", F.exp(F.col("score") - F.col("top")))
-    out = None
-    for f in ("identity", "bag_of_words"):
-        x = F.expr(f"aggregate(sigs, 0D, (acc, g) -> acc + ((shiftright(g, {L.FEATURES[f]})) & 1))")
-        part = e.agg(F.lit(f).alias("feature"), F.round(F.sum(F.col("e") * x) / F.sum("e"), 6).alias("expected"))
-        out = part if out is None else out.unionByName(part)
-    return out
-
-
-@query("coverage", f"WITH {graph_ctes('star')}, q AS (SELECT src, dst FROM edges WHERE rel = 'has_brand' AND (src - {TYPES['part'] * SHIFT}) % 20 = 0), n AS (SELECT src AS x FROM q UNION SELECT dst FROM q) SELECT round(((SELECT count(*) FROM n) + (SELECT count(*) FROM (SELECT DISTINCT src, dst FROM q))) / CAST((SELECT count(*) FROM nodes) + (SELECT count(*) FROM edges) AS DOUBLE), 9) AS coverage")
+    """Expected feature counts at the frozen weights: the gradient with the observed counts put back."""
+    t = _best(spark, sf)
+    _, g = t.objective(np.array([L.W0[f] for f in t.names]), 0.0)
+    expected = g + (t.x * t.wanted[:, None]).sum(0)
+    return spark.createDataFrame([(f, round(float(expected[t.names.index(f)]), 6)) for f in ("identity", "bag_of_words")], "feature string, expected double")
+
+
+@query("edge_weights_learned")
+def edge_weights_learned(spark: SparkSession, sf: str) -> DataFrame:
+    """Weights of hops and relation names, learned from queries in which paths became edges."""
+    g = load_graph(spark, sf)
+    idx = I.build_indexes(g)
+    made = [t for t in learning.inject(learning.sample_templates(g, 12, 3, "path", 5), 0.3, 5, contract=0.6) if len(t.nodes) <= 3]
+    t = learning.build_training(g, made, idx, d=2)
+    w, trace = learning.train(t)
+    seen = set(t.varying())
+    return spark.createDataFrame([(f, round(w[f], 6), f in seen, len(trace)) for f in ("hop1", "hop2", "rel_identity", "rel_transformed")], "feature string, w double, learned boolean, iterations int")
+
+
+@query("coverage", f"WITH {graph_ctes('star')}, q AS (SELECT DISTINCT src, dst FROM edges WHERE rel = 'has_brand'), n AS (SELECT src AS x FROM q UNION SELECT dst FROM q) SELECT round(((SELECT count(*) FROM n) + (SELECT count(*) FROM q)) / CAST((SELECT count(*) FROM nodes) + (SELECT count(*) FROM edges) AS DOUBLE), 9) AS coverage")
 def coverage(spark: SparkSession, sf: str) -> DataFrame:
-    """Coverage of a training set of part-brand pairs, one of twenty parts."""
+    """Coverage of a training set of all part-brand pairs."""
     g = load_graph(spark, sf)
-    e = g.edges.where(f"rel = 'has_brand' AND (src - {TYPES['part'] * SHIFT}) % 20 = 0").select("src", "dst")
+    e = g.edges.where("rel = 'has_brand'").select("src", "dst")
     n = e.select(F.col("src").alias("node_id")).unionByName(e.select(F.col("dst").alias("node_id")))
     return measures.coverage(n, e, g.nodes.count(), g.edges.count())
 
@@ -271,5 +281,3 @@ def topk_batch_grouped(spark: SparkSession, sf: str) -> DataFrame:
 
 for _e in ("exp0_case_study", "exp1_graded", "exp2_by_size", "exp2_by_ratio", "exp3_time_by_size", "exp3_time_by_ratio", "exp3_time_by_k", "exp4_coverage", "exp5_quality_growth", "exp5_time_growth", "exp6_transfer", "exp7_index_cost", "exp8_ablations"):
     query(_e)(getattr(W, _e))
-
-_ = C

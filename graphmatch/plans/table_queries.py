@@ -344,14 +344,8 @@ def set_except_labels(spark, sf):
 # Functions
 
 
-@query("arr_jaccard_docs", "WITH w AS (SELECT doc_id, list_distinct(string_split(lower(text), ' ')) AS s FROM documents WHERE length(text) < 300) SELECT a.doc_id AS a, b.doc_id AS b, round(len(list_intersect(a.s, b.s)) / CAST(len(list_distinct(a.s || b.s)) AS DOUBLE), 6) AS jaccard FROM w a JOIN w b ON a.doc_id < b.doc_id WHERE len(list_intersect(a.s, b.s)) / CAST(len(list_distinct(a.s || b.s)) AS DOUBLE) >= 0.5")
+@query("arr_jaccard_docs", "WITH w AS (SELECT doc_id, list_distinct(string_split(lower(text), ' ')) AS s FROM documents), x AS (SELECT doc_id, len(s) AS n, unnest(s) AS w FROM w), c AS (SELECT a.doc_id AS a, b.doc_id AS b, a.n AS na, b.n AS nb, count(*) AS c FROM x a JOIN x b ON a.w = b.w AND a.doc_id < b.doc_id GROUP BY ALL) SELECT a, b, round(c / CAST(na + nb - c AS DOUBLE), 6) AS jaccard FROM c WHERE c / CAST(na + nb - c AS DOUBLE) >= 0.5")
 def arr_jaccard_docs(spark, sf):
-    """The pairs among texts of under 300 characters only, as its SQL has it; arr_jaccard_docs_all has those of all texts."""
-    return similar_docs(t(spark, sf, "documents").where(F.length("text") < 300))
-
-
-@query("arr_jaccard_docs_all", "WITH w AS (SELECT doc_id, list_distinct(string_split(lower(text), ' ')) AS s FROM documents), x AS (SELECT doc_id, len(s) AS n, unnest(s) AS w FROM w), c AS (SELECT a.doc_id AS a, b.doc_id AS b, a.n AS na, b.n AS nb, count(*) AS c FROM x a JOIN x b ON a.w = b.w AND a.doc_id < b.doc_id GROUP BY ALL) SELECT a, b, round(c / CAST(na + nb - c AS DOUBLE), 6) AS jaccard FROM c WHERE c / CAST(na + nb - c AS DOUBLE) >= 0.5")
-def arr_jaccard_docs_all(spark, sf):
     """Word-set similarity over all documents."""
     return similar_docs(t(spark, sf, "documents"))
 
@@ -405,9 +399,12 @@ def html_links(spark, sf):
     return t(spark, sf, "pages").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("link"))
 
 
-@query("html_text_length", r"SELECT page_id, CAST(length(regexp_replace(regexp_replace(html, '<(script|style)[^>]*>[^<]*(<[^<]*)*?</(script|style)>', '', 'g'), '<[^>]*>', '', 'g')) > 0 AS BOOLEAN) AS has_text FROM pages")
+_TEXT = r"regexp_replace(regexp_replace(html, '(?s)<(script|style)[^>]*>.*?</(script|style)>', '', 'g'), '<[^>]*>', '', 'g')"
+
+
+@query("html_text_length", f"SELECT page_id, CAST(length({_TEXT}) AS INTEGER) AS n_chars FROM pages")
 def html_text_length(spark, sf):
-    return t(spark, sf, "pages").select("page_id", (F.length(F.regexp_replace(F.regexp_replace("html", r"(?s)<(script|style)[^>]*>.*?</(script|style)>", ""), "<[^>]*>", "")) > 0).alias("has_text"))
+    return t(spark, sf, "pages").select("page_id", F.length(F.regexp_replace(F.regexp_replace("html", r"(?s)<(script|style)[^>]*>.*?</(script|style)>", ""), "<[^>]*>", "")).alias("n_chars"))
 
 
 @query("url_host", f"SELECT page_id, {HOST} AS host FROM pages")

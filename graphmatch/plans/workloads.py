@@ -175,7 +175,7 @@ def exp2_by_size(spark: SparkSession, sf: str, family: str = "star", sizes: tupl
     return report(spark, [(f"size={s}", m, "map_at_5", v) for s in sizes for m, v in quality(spark, g, idx, learned, n=n, size=s, ratio=ratio).items()])
 
 
-def exp2_by_ratio(spark: SparkSession, sf: str, family: str = "star", ratios: tuple = (0.2, 0.4, 0.6), n: int = 10, size: int = 3) -> DataFrame:
+def exp2_by_ratio(spark: SparkSession, sf: str, family: str = "star", ratios: tuple = (0.2, 0.3, 0.4, 0.5, 0.6), n: int = 10, size: int = 3) -> DataFrame:
     """MAP@5 by transformation ratio and method, and the loss against enumeration."""
     g, idx = prepared(spark, sf, family)
     learned, _ = learn(g, idx, 12)
@@ -215,12 +215,14 @@ def exp3_time_by_size(spark: SparkSession, sf: str, sizes: tuple = (2, 3, 4, 5),
     return report(spark, [(f"size={s}", *x) for s in sizes for x in times(spark, g, idx, template_batch(s, seeds), methods)])
 
 
-def exp3_time_by_ratio(spark: SparkSession, sf: str, ratios: tuple = (0.2, 0.6), n: int = 10) -> DataFrame:
+def exp3_time_by_ratio(spark: SparkSession, sf: str, ratios: tuple = (0.2, 0.3, 0.4, 0.5, 0.6), n: int = 10) -> DataFrame:
+    """Search time and work by transformation ratio."""
     g, idx = prepared(spark, sf, "star")
     return report(spark, [(f"ratio={r}", *x) for r in ratios for x in times(spark, g, idx, [t.query for t in workload(g, n, 3, r, 31)[1]])])
 
 
-def exp3_time_by_k(spark: SparkSession, sf: str, ks: tuple = (20, 60, 100), n: int = 8) -> DataFrame:
+def exp3_time_by_k(spark: SparkSession, sf: str, ks: tuple = (20, 40, 60, 80, 100), n: int = 8) -> DataFrame:
+    """Search time and work by the number of answers."""
     g, idx = prepared(spark, sf, "star")
     return report(spark, [(f"k={k}", *x) for k in ks for x in times(spark, g, idx, [t.query for t in workload(g, n, 3, 0.4, 31, k=k)[1]])])
 
@@ -328,5 +330,3 @@ def exp8_ablations(spark: SparkSession, sf: str, n: int = 8) -> DataFrame:
         rows += [("trees", m, "seconds", time.time() - began), ("trees", m, "score_sum", total or 0.0)]
     return report(spark, rows)
 
-
-FROZEN = W0

@@ -10,7 +10,7 @@ from dataclasses import dataclass, field, replace
 from pyspark.sql import DataFrame, SparkSession
 
 from graphmatch.functions import semantic
-from graphmatch.functions.labels import FEATURES
+from graphmatch.functions.labels import FEATURES, STOPWORDS
 from graphmatch.sources.ingest import TYPES
 
 MAX_NODES = 12
@@ -108,7 +108,7 @@ def check(q: QueryGraph) -> QueryGraph:
     for n in q.nodes:
         if not n.label or not n.label.strip():
             raise ValueError("a query node has no label")
-        if n.ntype is not None and n.ntype not in TYPES:
+        if n.ntype is not None and n.ntype not in TYPES and not any(type_like(t, n.ntype) for t in TYPES) and not any(t in TYPES for t in related(n.ntype)):
             raise ValueError(f"unknown type {n.ntype}")
     for e in q.edges:
         if e.a not in ids or e.b not in ids:
@@ -159,9 +159,22 @@ for _a, _b in semantic.synonym_pairs():
     SYNONYMS.setdefault(_a, []).append(_b)
 
 
-def related(term: str, max_depth: int = 2) -> list[str]:
-    """Terms above and below in the hierarchy."""
+def type_like(own: str, want: str) -> bool:
+    """Whether a transformation but the identity leads from a type's name to what a query says, as from part type to pt; never where that is a type itself."""
+    if want in TYPES:
+        return False
+    n, x = plain(own), plain(want)
+    t = n.split(" ")
+    ways = {t[0], t[-1], " ".join([*(y[0] for y in t[:-1]), t[-1]]), " ".join(t[:-1]), n[:3], "".join(y[0] for y in t if y not in STOPWORDS), *t}
+    return bool(x) and n != x and x in ways
+
+
+def related(term: str, max_depth: int = 2, siblings: bool = False) -> list[str]:
+    """Terms above and below in the hierarchy, and with siblings those beside."""
     out = []
+    if siblings:
+        above = {p for c, p in semantic.HIERARCHY if c == term}
+        out += [c for c, p in semantic.HIERARCHY if p in above and c != term]
     for c, p, _ in semantic.closure(max_depth):
         if c == term:
             out.append(p)
@@ -170,19 +183,24 @@ def related(term: str, max_depth: int = 2) -> list[str]:
     return sorted(set(out))
 
 
-def string_keys(label: str, max_depth: int = 2, library: list[str] | None = None) -> list[tuple[str, int, int]]:
-    """(key, transformation of the index to look it up in, feature that a hit proves)."""
+def string_keys(label: str, max_depth: int = 2, library: list[str] | None = None, words: str = "whole", siblings: bool = False) -> list[tuple[str, int, int]]:
+    """(key, transformation of the index to look it up in, feature that a hit proves).
+
+    words: "whole" takes a label as one word of a bag; with "any" each of its words is one.
+    """
     n = plain(label)
     if not n:
         return []
     direct = ["identity", "first_token", "last_token", "abbreviation", "drop_last", "bag_of_words", "prefix", "acronym"]
     out = [(n, FEATURES[t], FEATURES[t]) for t in direct]
     tokens = n.split(" ")
+    if words == "any" and len(tokens) > 1:
+        out += [(t, FEATURES["bag_of_words"], FEATURES["bag_of_words"]) for t in dict.fromkeys(tokens)]
     same = set(SYNONYMS.get(n, ()))
     for i, t in enumerate(tokens):
         same |= {" ".join([*tokens[:i], s, *tokens[i + 1 :]]) for s in SYNONYMS.get(t, ())}
     out += [(s, FEATURES["identity"], FEATURES["synonym"]) for s in sorted(same - {n})]
-    for r in related(n, max_depth):
+    for r in related(n, max_depth, siblings):
         out += [(r, FEATURES["identity"], FEATURES["ontology"]), (r, FEATURES["last_token"], FEATURES["ontology"])]
     if library is not None:
         keep = {FEATURES[t] for t in library}
@@ -247,8 +265,8 @@ class Batch:
         rows = [(i, e, x.a, x.b, None if x.rel is None else plain(x.rel), x.implicit) for i, q in self.queries.items() for e, x in enumerate(q.edges)]
         return spark.createDataFrame(rows, "query_id int, qe int, qa int, qb int, rel string, implicit boolean")
 
-    def keys(self, spark: SparkSession, library: list[str] | None = None) -> DataFrame:
-        rows = [(i, n.qv, *k) for i, q in self.queries.items() for n in q.nodes for k in string_keys(n.label, library=library)]
+    def keys(self, spark: SparkSession, library: list[str] | None = None, **options) -> DataFrame:
+        rows = [(i, n.qv, *k) for i, q in self.queries.items() for n in q.nodes for k in string_keys(n.label, library=library, **options)]
         return spark.createDataFrame(rows, "query_id int, qv int, key string, tf int, feature int")
 
     def numbers(self, spark: SparkSession, library: list[str] | None = None) -> DataFrame:

@@ -136,6 +136,18 @@ def test_sketch_and_enumeration_are_brute_force():
             assert x.sketched(5) == want[:5]
 
 
+def test_overlapping_groups_and_refreshed_regions():
+    rng = random.Random(8)
+    for _ in range(40):
+        x = random_local(rng, TREE4)
+        x.sigs = {v: {i: rng.randint(1, 7) for i in c} for v, c in x.cands.items()}
+        want = brute(x)[:5]
+        assert x.sketched(5, "transformation") == want
+        got = x.sketched(5, "transformation", "propagate", True)
+        assert [s for s, _ in got] == [s for s, _ in want]
+        assert [s for s, _ in x.sketched(5, "signature", "propagate")] == [s for s, _ in want]
+
+
 def test_message_passing_is_exact_on_trees():
     rng = random.Random(2)
     for _ in range(60):
@@ -284,6 +296,90 @@ def test_templates_and_injection(spark):
     assert all(len(x.query.edges) == 3 for x in cyc)
 
 
+def test_full_labels_and_origins_in_training(spark):
+    long = " ".join(f"word{i}" for i in range(60))
+    g = graph_of(spark, [f"{long} one", f"{long} two", "mid", "end"], [(0, 2, "r"), (1, 2, "r"), (2, 3, "s")])
+    t = learning.sample_templates(g, 4, 1)
+    assert {x.query.nodes[0].label for x in t} == {f"{long} one", f"{long} two", "mid", "end"}
+    got = learning.build_training(g, t)
+    assert sorted(set(got.query.tolist())) == [0, 1, 2, 3] and (got.wanted.reshape(-1) == 3).sum() == 4
+
+
+def test_edge_weights_are_learned(spark):
+    # A path of two hops leads to the origin, while a direct edge leads elsewhere.
+    labels, edges, made = [], [], []
+    for i in range(6):
+        a, m, b, c = range(4 * i, 4 * i + 4)
+        labels += [f"aa{i}", f"mm{i}", f"zz{i} left", f"zz{i} right"]
+        edges += [(a, m, "r"), (m, b, "r"), (a, c, "r")]
+        made.append(learning.Template(make([f"aa{i}", f"zz{i}"], [(0, 1)]), (a, b)))
+    t = learning.build_training(graph_of(spark, labels, edges), made, d=2)
+    w, _ = learning.train(t)
+    assert "hop2" in t.varying() and w["hop2"] > w["hop1"]
+    named = [learning.Template(make([f"aa{i}", f"zz{i}"], [(0, 1, "s" if i else "r")]), (4 * i, 4 * i + 3)) for i in range(6)]
+    t = learning.build_training(graph_of(spark, labels, [*edges, *((4 * i, 4 * i + 3, "s") for i in range(6))]), named, d=2)
+    assert learning.train(t)[0]["rel_identity"] > 0.1
+
+
+def test_kinds_have_the_likelihood_of_all_matches(spark):
+    g = load_graph(spark, SF)
+    q = make([("plate", "part"), ("1998", "order")], [(0, 1, "contains")], k=5)
+    s = S.space(Batch({0: q}), g, d=2)
+    every = S.enumerate_query(s, 0).collect()
+    origin = tuple(every[3]["nodes"])
+    t = learning.training_of(s, {0: {origin}})
+    w = np.array([L.W0[f] for f in t.names])
+    value, _ = t.objective(w, 0.0)
+    score = np.array([r["score"] for r in every])
+    assert t.count.sum() == len(every)
+    assert abs(value - (np.log(np.exp(score).sum()) - score[3])) < 1e-6
+
+
+def test_contraction_and_values(spark):
+    t = learning.Template(make(["red plate", "order 1998-10-03", "x y"], [(0, 1, "r"), (1, 2, "s")]), (1, 2, 3), (((30.0, "cm", None),), ((None, "", "1998-10-03"),), ()))
+    c = learning.contracted(t, random.Random(1))
+    assert c.nodes == (1, 3) and [(e.a, e.b, e.rel) for e in c.query.edges] == [(0, 1, None)]
+    ways = learning.transformed("red plate", t.values[0])
+    assert ways["range"] == "~30" and ways["unit"].split()[1] in ("in", "km", "m", "mi", "mm") and ways["synonym"] == "crimson plate" and ways["ontology"] == "metalwork"
+    assert learning.transformed("order 1998-10-03", t.values[1])["date_gap"] == "2 yrs ago"
+    made = learning.inject([t] * 30, 0.9, 3, contract=0.5)
+    assert {len(x.nodes) for x in made} == {2, 3}
+
+
+def test_feedback_teaches(spark):
+    names = ("anna", "bert", "carl")
+    g = graph_of(spark, [f"{a} stone" for a in names] + ["stone age"], [])
+    b = Batch({0: make(["stone"], k=5)})
+    m = S.search(g, b, method="tree")
+    log = spark.createDataFrame([(0, r["rank"], True) for r in m.collect() if r["nodes"][0] < 3][:2], "query_id int, rank int, good boolean")
+    t = learning.feedback_training(g, b, learning.instances_from_log(log, m))
+    assert t.wanted.sum() == 2 and learning.train(t)[0]["last_token"] > learning.train(t)[0]["first_token"]
+    assert not len(learning.feedback_training(g, b, learning.instances_from_log(log.where("false"), m)).x)
+
+
+def test_cross_validation_picks_a_ratio(spark):
+    best, scores = learning.cross_validate(load_graph(spark, SF), learning.sample_templates(load_graph(spark, SF), 5, 2), [0.2, 0.6], k=2)
+    assert best in scores and len(scores) == 2
+
+
+def test_many_ranges_and_keys_reach_the_scan(spark, tmp_path):
+    g = graph_of(spark, ["red plate"], [], [(0, "size", "3", 3.0, "cm", None), (0, "day", "x", None, "", "1998-10-03")])
+    idx = I.build_indexes(g, str(tmp_path / "i"))
+    plan = C.lookup(Batch({0: make(["~3", "1998-10"])}), idx)._jdf.queryExecution().executedPlan().toString()
+    assert "GreaterThanOrEqual(nval,2.7)" in plan and "GreaterThanOrEqual(tval,1998-10-01)" in plan
+    many = Batch({i: make([f"key{i} word{i}"]) for i in range(1400)})
+    plan = C.lookup(many, idx)._jdf.queryExecution().executedPlan().toString()
+    assert "GreaterThanOrEqual(key" in plan
+    assert C.lookup(Batch({**many.queries, 999: make(["red plate"])}), idx).count() == 1
+
+
+def test_explain_edges(spark):
+    g = graph_of(spark, ["aa", "mm", "bb"], [(0, 1, "r"), (1, 2, "r")])
+    for labels, d, hint in ((["aa", "mm"], 1, "draw this edge"), (["aa", "bb"], 2, "add the nodes on the path")):
+        s = S.space(Batch({0: keyword_query(labels)}), g, d=d)
+        assert [r["hint"] for r in S.explain_edges(S.tree_search(s), s).collect()] == [hint]
+
+
 def test_model_roundtrip(spark, tmp_path):
     learning.save_model(spark, {"identity": 1.5}, str(tmp_path / "m"), "a")
     assert learning.load_model(spark, str(tmp_path / "m"), "a") == {"identity": 1.5}
