@@ -62,7 +62,8 @@ def features(data: np.ndarray, s: np.ndarray, e: np.ndarray) -> tuple[np.ndarray
 def train(docs: DataFrame, *, sample_docs: int = 4000, smoothing: float = 0.5) -> tuple[list[str], np.ndarray]:
     """Languages and their log probabilities by trigram bucket, from labelled rows.
 
-    The classifier is fitted on at most sample_docs labelled texts: those with the smallest hash of doc_id.
+    The classifier is fitted on at most sample_docs labelled texts: those with the smallest hash of doc_id. Without a labelled
+    row there are no languages, and all words are undetermined or of the language of their script.
     """
     labelled = docs.where("lang is not null and lang <> '' and doc_id is not null")
     ids = labelled.select("doc_id", F.xxhash64("doc_id").alias("h")).orderBy("h", "doc_id").limit(sample_docs).select("doc_id").distinct()
@@ -123,7 +124,7 @@ def viterbi(score: np.ndarray, woff: np.ndarray, penalty: float) -> np.ndarray:
     size = np.diff(woff)
     order = np.argsort(-size, kind="stable")
     ordered, begin = size[order], woff[:-1][order]
-    back = np.zeros((len(score), n_lang), np.int8)
+    back = np.zeros((len(score), n_lang), np.int8 if n_lang < 128 else np.int32)
     out = np.zeros(len(score), np.int64)
     live = int(np.searchsorted(-ordered, 0))
     if not live or not n_lang:

@@ -3,7 +3,7 @@
 A text's tokens are labelled in whole segments: an entity of up to MAX_TOKENS tokens is scored by
 features of its whole span, and dynamic programming chooses boundaries and types jointly. Every
 entity type needs a digit or an at sign, so that only chunks with one (and chunks next to them)
-are decoded: all other tokens can only be outside an entity, for which the transition weights are zero, and
+are decoded: all other tokens can only be outside an entity, to and from which transitions weigh zero, and
 the best labelling falls apart there. The model is trained here, by maximum likelihood with
 L-BFGS on sentences that a seeded generator writes, with hard negatives.
 """
@@ -168,9 +168,9 @@ def candidates(text: str, compiled: dict) -> tuple[list[tuple[int, int]], list[t
 
 
 class Model:
-    """Weights by kind and feature; an outside token weighs 0, and so do all transitions but from an entity to one that follows at once."""
+    """Weights by kind and feature, and transitions by the kinds of an entity and of one that follows at once; an outside token, and what leads to or from it, weighs 0."""
 
-    def __init__(self, weights: np.ndarray, follow: float):
+    def __init__(self, weights: np.ndarray, follow: np.ndarray):
         self.weights, self.follow = weights, follow
 
     def decode(self, text: str, compiled: dict) -> list[tuple[int, int, str]]:
@@ -178,30 +178,36 @@ class Model:
         tokens, found = candidates(text, compiled)
         if not found:
             return []
+        lift = np.maximum(self.follow[:, 1:].max(0), 0) + np.maximum(self.follow[1:].max(1), 0)
         ending: dict[int, list[tuple[int, int, float]]] = {}
         for i, j, f in found:
             score = self.weights[1:, f].sum(1)
-            k = int(score.argmax())
-            if score[k] > 0:
+            for k in np.flatnonzero(score + lift > 0).tolist():
                 ending.setdefault(j, []).append((i, k + 1, float(score[k])))
+        if not ending:
+            return []
+        follow = self.follow.tolist()
         n = len(tokens)
-        # By whether the last segment is an entity.
-        best = [[0.0, float("-inf")]] + [[float("-inf")] * 2 for _ in range(n)]
-        back: list[list] = [[None, None] for _ in range(n + 1)]
+        # By the kind of the last segment, 0 for an outside token; only kinds that were reached are there.
+        best: list[dict[int, float]] = [{0: 0.0}]
+        back: list[dict[int, tuple[int, int]]] = [{}]
         for j in range(1, n + 1):
-            p = 0 if best[j - 1][0] >= best[j - 1][1] else 1
-            best[j][0], back[j][0] = best[j - 1][p], (j - 1, p, 0)
+            p = min(best[j - 1], key=lambda x: (-best[j - 1][x], x))
+            here, way = {0: best[j - 1][p]}, {0: (j - 1, p)}
             for i, k, s in ending.get(j, ()):
-                v = [best[i][0], best[i][1] + self.follow]
-                q = 0 if v[0] >= v[1] else 1
-                if v[q] + s > best[j][1]:
-                    best[j][1], back[j][1] = v[q] + s, (i, q, k)
-        out, j, p = [], n, 0 if best[n][0] >= best[n][1] else 1
+                q = min(best[i], key=lambda x: (-best[i][x] - follow[x][k], x))
+                v = best[i][q] + follow[q][k] + s
+                if v > here.get(k, float("-inf")):
+                    here[k], way[k] = v, (i, q)
+            best.append(here)
+            back.append(way)
+        out, j = [], n
+        k = min(best[n], key=lambda x: (-best[n][x], x))
         while j > 0:
-            i, q, k = back[j][p]
+            i, q = back[j][k]
             if k:
                 out.append((tokens[i][0], tokens[j - 1][1], KINDS[k]))
-            j, p = i, q
+            j, k = i, q
         return out[::-1]
 
 
@@ -259,69 +265,92 @@ def example(rng: random.Random) -> tuple[str, list[tuple[int, int, str]]]:
     return text + word(), out
 
 
+def log_sum(v: np.ndarray, axis: int) -> np.ndarray:
+    top = v.max(axis, keepdims=True)
+    safe = np.where(np.isfinite(top), top, 0.0)
+    with np.errstate(divide="ignore"):
+        return (safe + np.log(np.exp(v - safe).sum(axis, keepdims=True))).squeeze(axis)
+
+
+def grouped_log_sum(v: np.ndarray, owner: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For rows in the order of their owners: the owners, and the logarithm of the sum of exponentials of their rows, by column."""
+    cut = K.broken(owner)[:-1]
+    top = np.maximum.reduceat(v, cut, 0)
+    total = np.add.reduceat(np.exp(v - np.repeat(top, np.diff(np.append(cut, len(owner))), 0)), cut, 0)
+    return owner[cut], top + np.log(total)
+
+
 def train(n: int = 500, seed: int = 11, l2: float = 0.02, rounds: int = 60) -> Model:
-    """Maximum likelihood over n generated sentences; the bound of the training sample is n."""
+    """Maximum likelihood over n generated sentences; the bound of the training sample is n.
+
+    The sums over all segmentations run for all sentences at once, a token a step; sentences are padded with outside tokens,
+    which weigh nothing.
+    """
     store = K.kept()
     if ("model", n, seed) in store:
         return store["model", n, seed]
     compiled, rng = patterns(), random.Random(seed)
-    data = []
-    for _ in range(n):
+    rows: list[tuple[int, int, int, int, list[int]]] = []
+    width, kinds = len(FEATURES), len(KINDS) - 1
+    gold_follow = np.zeros((kinds + 1, kinds))
+    longest = 1
+    for number in range(n):
         text, gold = example(rng)
         tokens, found = candidates(text, compiled)
+        longest = max(longest, len(tokens))
         places = {(a, b): k for a, b, k in gold}
-        segs = [(i, j, f, places.get((tokens[i][0], tokens[j - 1][1]), "OTHER")) for i, j, f in found]
-        data.append((len(tokens), segs))
-    width, kinds = len(FEATURES), len(KINDS) - 1
-    x = np.zeros((sum(len(s) for _, s in data), width))
-    y = np.zeros(len(x), np.int64)
-    at = 0
-    ends = []
-    for m, segs in data:
-        by_end: list[list[tuple[int, int]]] = [[] for _ in range(m + 1)]
-        for i, j, f, k in segs:
-            x[at, f] = 1
-            y[at] = KINDS.index(k)
-            by_end[j].append((i, at))
-            at += 1
-        ends.append((m, by_end))
-    gold = np.zeros((kinds, width))
-    for k in range(kinds):
-        gold[k] = x[y == k + 1].sum(0)
+        ended: dict[int, int] = {}
+        for i, j, f in found:
+            k = KINDS.index(places.get((tokens[i][0], tokens[j - 1][1]), "OTHER"))
+            rows.append((number, i, j, k, f))
+            if k:
+                ended[j] = k
+        for _, i, _, k, _ in [r for r in rows[-len(found) :] if found and r[3]]:
+            if i in ended:
+                gold_follow[ended[i], k - 1] += 1
+    owner, first, last, y = (np.array([r[c] for r in rows]) for c in range(4))
+    x = np.zeros((len(rows), width))
+    for at, r in enumerate(rows):
+        x[at, r[4]] = 1
+    gold = np.array([x[y == k + 1].sum(0) for k in range(kinds)])
+    by_end = [np.flatnonzero(last == j) for j in range(longest + 1)]
+    by_start = [np.flatnonzero(first == i) for i in range(longest + 1)]
 
     def objective(v: np.ndarray) -> tuple[float, np.ndarray]:
-        w = v.reshape(kinds, width)
+        w = v[: kinds * width].reshape(kinds, width)
+        follow = np.vstack((np.zeros(kinds), v[kinds * width :].reshape(kinds, kinds)))
         score = x @ w.T
-        top = score.max(1)
-        total = top + np.log(np.exp(score - top[:, None]).sum(1))
-        share = np.exp(score - total[:, None])
-        mass = np.zeros(len(x))
-        logz = 0.0
-        for m, by_end in ends:
-            # Forward and backward sums over segmentations; outside tokens weigh nothing.
-            f = np.zeros(m + 1)
-            for j in range(1, m + 1):
-                f[j] = f[j - 1]
-                for i, s in by_end[j]:
-                    f[j] = np.logaddexp(f[j], f[i] + total[s])
-            b = np.zeros(m + 1)
-            starts: list[list[tuple[int, int]]] = [[] for _ in range(m + 1)]
-            for j in range(1, m + 1):
-                for i, s in by_end[j]:
-                    starts[i].append((j, s))
-            for i in range(m - 1, -1, -1):
-                b[i] = b[i + 1]
-                for j, s in starts[i]:
-                    b[i] = np.logaddexp(b[i], b[j] + total[s])
-            logz += f[m]
-            for j in range(1, m + 1):
-                for i, s in by_end[j]:
-                    mass[s] = np.exp(f[i] + total[s] + b[j] - f[m])
-        expected = (share * mass[:, None]).T @ x
-        value = logz - float((gold * w).sum()) + l2 * float((w * w).sum()) / 2
-        return value, (expected - gold + l2 * w).ravel()
-
-    store["model", n, seed] = Model(np.vstack((np.zeros(width), minimise(objective, np.zeros(kinds * width), rounds).reshape(kinds, width))), 0.0)
+        forward = np.full((longest + 1, n, kinds + 1), -np.inf)
+        forward[0, :, 0] = 0
+        before = np.zeros((len(x), kinds))
+        for j in range(1, longest + 1):
+            forward[j, :, 0] = log_sum(forward[j - 1], 1)
+            s = by_end[j]
+            if len(s):
+                before[s] = log_sum(forward[first[s], owner[s]][:, :, None] + follow[None], 1)
+                at, total = grouped_log_sum(before[s] + score[s], owner[s])
+                forward[j, at, 1:] = total
+        logz = log_sum(forward[longest], 1)
+        backward = np.zeros((longest + 1, n, kinds + 1))
+        for i in range(longest - 1, -1, -1):
+            backward[i] = backward[i + 1, :, :1]
+            s = by_start[i]
+            if len(s):
+                own = score[s] + backward[last[s], owner[s], 1:]
+                at, total = grouped_log_sum(log_sum(own[:, None, :] + follow[None], 2), owner[s])
+                backward[i, at] = np.logaddexp(backward[i, at], total)
+        after = backward[last, owner, 1:]
+        share = np.exp(before + score + after - logz[owner][:, None])
+        expected = share.T @ x
+        came = np.exp(forward[first, owner][:, :, None] + follow[None] - before[:, None, :])
+        moves = (came * share[:, None, :]).sum(0)
+        value = float(logz.sum()) - float((gold * w).sum()) - float((gold_follow * follow).sum()) + l2 * float((v * v).sum()) / 2
+        return value, np.concatenate(((expected - gold).ravel(), (moves - gold_follow)[1:].ravel())) + l2 * v
+
+    v = minimise(objective, np.zeros(kinds * width + kinds * kinds), rounds)
+    follow = np.zeros((kinds + 1, kinds + 1))
+    follow[1:, 1:] = v[kinds * width :].reshape(kinds, kinds)
+    store["model", n, seed] = Model(np.vstack((np.zeros(width), v[: kinds * width].reshape(kinds, width))), follow)
     return store["model", n, seed]
 
 

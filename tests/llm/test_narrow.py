@@ -257,7 +257,7 @@ def test_language_of_held_out_and_mixed_texts(spark):
     got = langid.label_spans(mixed, model).orderBy("doc_id", "span").collect()
     assert [r["lang"] for r in got if r["doc_id"] == 1] == ["en", "fr"]
     assert abs([r for r in got if r["doc_id"] == 1][1]["start_char"] - 601) < 40
-    assert [r["lang"] for r in got if r["doc_id"] == 2] in (["de", "ru", "de"], ["de"])
+    assert [r["lang"] for r in got if r["doc_id"] == 2] == ["de", "ru", "de"]
 
 
 def test_every_document_has_a_span(spark):
@@ -280,15 +280,65 @@ def test_pii_decoding_is_the_best_segmentation():
     model, compiled = pii.train(), pii.patterns()
     text = "tel +1 (017) 555-7713 und.34@mail7.example.com 10.2.3.4 v1.2"
     tokens, found = pii.candidates(text, compiled)
-    best = {len(tokens): 0.0}
-    for i in range(len(tokens) - 1, -1, -1):
-        best[i] = max([best[i + 1], *(best[j] + model.weights[1:, f].sum(1).max() for a, j, f in found if a == i)])
-    index = {(tokens[i][0], tokens[j - 1][1]): f for i, j, f in found}
-    got = model.decode(text, compiled)
-    assert abs(sum(model.weights[pii.KINDS.index(k), index[a, b]].sum() for a, b, k in got) - best[0]) < 1e-9
+    # By the first token that is left and the kind of the segment before.
+    from functools import cache
+
+    @cache
+    def best(i, p):
+        if i == len(tokens):
+            return 0.0
+        own = [best(j, k) + model.weights[k, f].sum() + model.follow[p, k] for a, j, f in found if a == i for k in range(1, len(pii.KINDS))]
+        return max([best(i + 1, 0), *own])
+
+    index = {(tokens[i][0], tokens[j - 1][1]): (i, j, f) for i, j, f in found}
+    got, total, ended = model.decode(text, compiled), 0.0, (None, 0)
+    for a, b, name in got:
+        i, j, f = index[a, b]
+        k = pii.KINDS.index(name)
+        total += model.weights[k, f].sum() + model.follow[ended[1] if ended[0] == i else 0, k]
+        ended = (j, k)
+    assert abs(total - best(0, 0)) < 1e-9
     assert [(text[a:b], k) for a, b, k in got] == [("+1 (017) 555-7713", "PHONE"), ("und.34@mail7.example.com", "EMAIL"), ("10.2.3.4", "IP")]
 
 
+FOREIGN = [
+    ("Please reach Jane at jane.doe@contoso.co.uk before noon.", ["jane.doe@contoso.co.uk"]),
+    ("My number is (415) 555-0132, leave a voicemail.", ["(415) 555-0132"]),
+    ("Rufen Sie +49 30 901820 an oder schreiben Sie an info@rathaus.berlin.de!", ["+49 30 901820", "info@rathaus.berlin.de"]),
+    ("The build 3.14.159 shipped on 2024-03-01 with 12,500 downloads (up 40%).", []),
+    ("ssh admin@10.20.30.40 refused the connection from 192.168.1.254", ["10.20.30.40", "192.168.1.254"]),
+    ("Visa card 4111 1111 1111 1111 expires 04/27.", ["4111 1111 1111 1111"]),
+    ("Her SSN, 078-05-1120, was printed on the form.", ["078-05-1120"]),
+    ("Überweisung an DE89 3704 0044 0532 0130 00 bis Freitag", ["DE89 3704 0044 0532 0130 00"]),
+    ('export API_KEY="9f86d081884c7d659a2feaa0c55ad015a3bf4f1b"', ["9f86d081884c7d659a2feaa0c55ad015a3bf4f1b"]),
+    ("In 1997, chapter 12 sold 300000 copies; see page 415.", []),
+    ("Contact: bob_smith99@mail.example.org 203.0.113.77", ["bob_smith99@mail.example.org", "203.0.113.77"]),
+    ("Score was 3:2 after 90 minutes, 45.000 spectators", []),
+    ("call 212-555-0187 or 646-555-0199", ["212-555-0187", "646-555-0199"]),
+    ("It costs $1,299.99 or 1.099,00 EUR", []),
+    ("The ratio 16:9 and v2.0.1 are fine", []),
+]
+
+
+def test_pii_in_sentences_that_the_generator_did_not_write():
+    model, compiled = pii.train(), pii.patterns()
+    hit = wrong = asked = 0
+    for text, want in FOREIGN:
+        got = [text[a:b] for a, b, _ in model.decode(text, compiled)]
+        hit += len(set(got) & set(want))
+        wrong += len(set(got) - set(want))
+        asked += len(want)
+    assert hit >= 0.85 * asked and wrong <= 2, (hit, wrong, asked)
+
+
+def test_pii_transitions_are_trained():
+    model = pii.train()
+    assert (model.follow[0] == 0).all() and (model.follow[:, 0] == 0).all()
+    k = pii.KINDS.index
+    # Addresses follow phone numbers at once in the training sentences; cards never do.
+    assert model.follow[k("PHONE"), k("IP")] > model.follow[k("PHONE"), k("CARD")] and np.abs(model.follow).max() > 0.1
+
+
 def test_pii_in_documents(spark):
     docs = K.table(spark, "/root/testdata/sf0.01", "documents")
     text = {r["doc_id"]: r["text"] for r in docs.collect()}
