@@ -311,6 +311,43 @@ def test_leaks_of_long_items_are_found(spark):
     assert decontam.without_leaks(docs_of(spark, rows), bench).count() == 300
 
 
+def test_paraphrases_by_synonyms_are_found(spark):
+    rng = random.Random(41)
+    filler = words(rng, 4000)
+    items, synonym = [], {}
+    for k in range(20):
+        p = [f"it{k}w{i}" for i in range(24)]
+        synonym |= {w: f"syn{w}" for w in p}
+        items.append((k, " ".join(p)))
+    rows, near, far = [], set(), set()
+    pick = lambda n: [rng.choice(filler) for _ in range(n)]
+
+    def half(k, share):
+        p = items[k][1].split()
+        swap = set(rng.sample(range(24), round(share * 24)))
+        return [synonym[w] if i in swap else w for i, w in enumerate(p)]
+
+    for d in range(600):
+        w = pick(rng.randint(60, 160))
+        if d < 400:  # texts on the subjects of the items, in either word, in any order
+            p = half(d % 20, 0.5)
+            rng.shuffle(p)
+            w[30:30] = p
+        elif d < 460:
+            w[20:20] = half(d % 20, 0.5)
+            near.add((d, d % 20))
+        elif d < 480:  # without the words that keep company: half of an item among unknown words
+            w[20:20] = [x if i % 2 else f"odd{d}x{i}" for i, x in enumerate(items[d % 20][1].split())]
+            far.add((d, d % 20))
+        rows.append((d, " ".join(w)))
+    bench = spark.createDataFrame(items, "item_id bigint, text string")
+    got = {(r["doc_id"], r["item_id"]) for r in decontam.leaks(docs_of(spark, rows), bench).collect()}
+    assert len(got & near) >= 0.9 * len(near), len(got & near)
+    assert not got & far and len(got - near) <= 0.05 * 540, sorted(got - near)[:5]
+    # By words alone half of an item is not enough.
+    assert not {(r["doc_id"], r["item_id"]) for r in decontam.leaks(docs_of(spark, rows), bench, paraphrase=2.0).collect()} & near
+
+
 def test_leaks_in_the_documents(spark):
     from graphmatch.llm import text as K
 
