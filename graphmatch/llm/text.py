@@ -269,13 +269,17 @@ def broken(*columns: np.ndarray) -> np.ndarray:
 
 
 def shared_folder(spark: SparkSession) -> None:
-    """Sees that checkpoints have a folder: the one the cluster names, else one of our own for tests."""
-    if spark.conf.get("spark.checkpoint.dir", None) is None and spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
+    """Sees that checkpoints have a folder: the one the cluster names, else one of our own for local sessions, as in tests."""
+    if not spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
+        return
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if folder is None:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir has to name a folder that all executors share")
         import tempfile
 
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoints-"))
-    elif spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir"))
+        folder = tempfile.mkdtemp(prefix="checkpoints-")
+    spark.sparkContext.setCheckpointDir(folder)
 
 
 def checkpoint(df: DataFrame) -> DataFrame:
