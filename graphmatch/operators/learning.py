@@ -75,13 +75,21 @@ def sample_templates(graph: Graph, n: int, size: int = 3, shape: str = "any", se
     return out
 
 
-def transformed(label: str, values: tuple = (), as_of: int = 2000) -> dict[str, str]:
-    """What each transformation makes of a node's label, where it changes it, and of its numbers and dates."""
+def string_forms(label: str) -> dict[str, str]:
+    """What each transformation of strings makes of a label, where it changes it."""
     n = plain(label)
     t = n.split(" ")
     out = {"first_token": t[0], "last_token": t[-1], "abbreviation": " ".join([x[0] for x in t[:-1]] + [t[-1]]), "drop_last": " ".join(t[:-1]), "prefix": n[:3], "acronym": "".join(x[0] for x in t if x not in STOPWORDS)} if n else {}
     if len(t) > 2:
         out["bag_of_words"] = t[1]
+    return {k: v for k, v in out.items() if v and v != n}
+
+
+def transformed(label: str, values: tuple = (), as_of: int = 2000) -> dict[str, str]:
+    """What each transformation makes of a node's label, where it changes it, and of its numbers and dates."""
+    n = plain(label)
+    t = n.split(" ")
+    out = string_forms(label)
     for i, x in enumerate(t):
         if x in SYNONYMS:
             out["synonym"] = " ".join([*t[:i], SYNONYMS[x][0], *t[i + 1 :]])

@@ -458,9 +458,9 @@ class ExpandLabel:
     """The transformations of one label, as rows."""
 
     def eval(self, label: str):
-        from graphmatch.operators.learning import transformed
+        from graphmatch.operators.learning import string_forms
 
-        for k, v in sorted(transformed(label or "").items()):
+        for k, v in sorted(string_forms(label or "").items()):
             yield k, v
 
 
