@@ -9,7 +9,6 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphmatch.functions.labels import W0
 from graphmatch.operators import baselines, learning, measures
 from graphmatch.operators import search as S
 from graphmatch.operators.index import Indexes, build_indexes, timed_build
@@ -228,17 +227,18 @@ def exp3_time_by_k(spark: SparkSession, sf: str, ks: tuple = (20, 40, 60, 80, 10
 
 
 def exp4_coverage(spark: SparkSession, sf: str, shares: tuple = (0.0005, 0.001, 0.002)) -> DataFrame:
-    """Training time and P@5 by the share of the graph that training queries cover."""
+    """Training time and P@5 by the share of the graph that training queries cover; the transformation ratio is cross-validated in five parts before."""
     g, idx = prepared(spark, sf, "star")
     size = g.nodes.count() + g.edges.count() // 2
     _, test = workload(g, 12, 2, 0.3, 909)
     base = S.space(Batch({i: t.query for i, t in enumerate(test)}), g, idx)
     truth = S.keep(truth_of(spark, test, base))
-    rows = []
+    ratio, scores = learning.cross_validate(g, learning.sample_templates(g, 10, 2, seed=17), [0.2, 0.4, 0.6], indexes=idx)
+    rows = [(f"ratio={r}", "engine", "held_out_loglik", v) for r, v in scores.items()]
     for c in shares:
         n = max(3, int(c * size / 4))
         began = time.time()
-        w, t = learn(g, idx, n)
+        w, t = learn(g, idx, n, ratio)
         rows.append((f"coverage={c}", "engine", "training_seconds", time.time() - began))
         rows.append((f"coverage={c}", "engine", "instances", len(t.x)))
         for mode in ("fraction", "hit"):
