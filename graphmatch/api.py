@@ -5,7 +5,6 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from graphmatch.operators import baselines, learning, measures
-from graphmatch.operators import search as S
 from graphmatch.operators.index import Indexes, build_indexes
 from graphmatch.operators.search import explain, search
 from graphmatch.operators.state import open_graph, write_graph
@@ -49,5 +48,3 @@ def stream_graph(spark: SparkSession, events_path: str) -> tuple[DataFrame, Data
     e = streams.deduplicated(streams.events(spark, events_path))
     return streams.event_nodes(e), streams.event_edges(e)
 
-
-_ = S
