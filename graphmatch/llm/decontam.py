@@ -63,18 +63,30 @@ def segments(woff: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.append(woff[doc] + k * SEGMENT, woff[-1]), doc
 
 
+def segment_of(soff: np.ndarray, i: np.ndarray) -> np.ndarray:
+    """The segments that the words i lie in."""
+    return np.repeat(np.arange(len(soff) - 1), np.diff(soff))[i]
+
+
 def term_filter(vocabulary: np.ndarray) -> np.ndarray:
-    t = np.zeros(1 << 20, bool)
-    t[(vocabulary >> K.U64(44)).astype(np.int64)] = True
+    """By the first 20 bits of a hash 1 more than the number of the first term that begins with them; 0 where none does."""
+    t = np.zeros(1 << 20, np.int32)
+    t[(vocabulary[::-1] >> K.U64(44)).astype(np.int64)] = np.arange(len(vocabulary), 0, -1)
     return t
 
 
 def benchmark_terms(h: np.ndarray, vocabulary: np.ndarray, seen: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Positions of the words that are in the vocabulary, and their numbers there."""
-    i = np.flatnonzero(seen[(h >> K.U64(44)).astype(np.int64)])
-    j = np.searchsorted(vocabulary, h[i])
-    j[j == len(vocabulary)] = 0
-    ok = vocabulary[j] == h[i]
+    j = seen[(h >> K.U64(44)).view(np.int64)]
+    i = np.flatnonzero(j)
+    j = j[i].astype(np.int64) - 1
+    own = h[i]
+    # Terms that begin alike follow each other.
+    left = np.flatnonzero(vocabulary[j] < own)
+    while len(left):
+        j[left] = np.minimum(j[left] + 1, len(vocabulary) - 1)
+        left = left[(vocabulary[j[left]] < own[left]) & (j[left] < len(vocabulary) - 1)]
+    ok = vocabulary[j] == own if len(vocabulary) else np.zeros(0, bool)
     return i[ok], j[ok]
 
 
@@ -89,7 +101,7 @@ def statistics(docs: DataFrame, bench: Benchmark) -> tuple[np.ndarray, np.ndarra
             h, woff = K.word_hashes(part.column("text"))
             soff, _ = segments(woff)
             i, j = benchmark_terms(h, vocabulary, seen)
-            seg = np.searchsorted(soff, i, "right") - 1
+            seg = segment_of(soff, i)
             terms += np.bincount(np.unique(seg * len(vocabulary) + j) % len(vocabulary), minlength=len(vocabulary))
             buckets += np.bincount((h >> K.U64(64 - NORM_BITS)).astype(np.int64), minlength=1 << NORM_BITS)
             n += len(soff) - 1
@@ -206,7 +218,7 @@ def products_with(i: np.ndarray, j: np.ndarray, soff: np.ndarray, near_off: np.n
     """Inner products of the segments with the items, where they are not zero: item * segments + segment, and the value."""
     count = near_off[j + 1] - near_off[j]
     at = np.repeat(near_off[j] - np.cumsum(count) + count, count) + np.arange(count.sum())
-    seg = np.repeat(np.searchsorted(soff, i, "right") - 1, count)
+    seg = np.repeat(segment_of(soff, i), count)
     return summed(near_item[at] * (len(soff) - 1) + seg, np.repeat(idf[j].astype(np.float64), count) * near_value[at])
 
 
@@ -329,7 +341,7 @@ def matrix(h: np.ndarray, soff: np.ndarray, vocabulary: np.ndarray, seen: np.nda
     i, j = benchmark_terms(h, vocabulary, seen)
     ok = idf[j] > 0
     i, j = i[ok], j[ok]
-    row = np.searchsorted(soff, i, "right") - 1
+    row = segment_of(soff, i)
     norms = np.sqrt(segment_mass(h, soff, norm2))
     return row, j, idf[j] / np.maximum(norms[row], 1e-6)
 
@@ -405,7 +417,7 @@ class Finder:
         if len(rows) > MAX_TERMS or len(self.bench.vocabulary) > MAX_TERMS:
             raise ValueError(f"the benchmark has more than {MAX_TERMS} items or distinct words; search it in parts")
         self.cosine, self.containment, self.overlap, self.answer, self.paraphrase = cosine, containment, overlap, answer, paraphrase
-        self.ready = bool(rows)
+        self.ready, self.seen = bool(rows), None
         if not self.ready:
             return
         terms, buckets, n = statistics(docs, self.bench)
@@ -440,8 +452,9 @@ class Finder:
         soff, sdoc = segments(woff)
         if len(soff) < 2:
             return []
-        seen = term_filter(vocabulary)
-        i, j = benchmark_terms(h, vocabulary, seen)
+        if self.seen is None:  # once a task; it is not sent
+            self.seen = term_filter(vocabulary)
+        i, j = benchmark_terms(h, vocabulary, self.seen)
         mass = segment_mass(h, soff, self.weights.norm2)
         best: dict[tuple[int, int], tuple] = {}
         # Inner products of the segments with the items, where they are not zero.
@@ -449,24 +462,20 @@ class Finder:
         item, seg = key // max(1, len(sdoc)), key % max(1, len(sdoc))
         total, part = np.cumsum(np.append(0, mass)), np.cumsum(np.append(0, dot))
         first, end = np.searchsorted(sdoc, np.arange(len(woff) - 1)), np.searchsorted(sdoc, np.arange(len(woff) - 1), "right")
-        base = item * len(sdoc)
-
-        def within(lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
-            """What the segments lo to hi have of the item."""
-            return part[np.searchsorted(key, base + hi)] - part[np.searchsorted(key, base + lo)]
-
-        # A copy of an item lies in as many segments as the item has, and one more.
-        long = self.lengths[item]
+        # A copy of an item lies in as many segments as the item has, and one more. Only passages that have enough of it are looked at further.
+        long, own = self.lengths[item], np.arange(len(key))
         lo, hi = np.maximum(seg - 1, first[sdoc[seg]]), np.minimum(seg + np.maximum(6, long + 1), end[sdoc[seg]])
-        has = within(lo, hi) >= self.containment * self.whole[item]
-        cos, wide = np.full(len(key), -1.0), np.ones(len(key), np.int64)
+        own -= (lo < seg) & (np.concatenate(([-2], key[:-1])) == key - 1)
+        some = np.flatnonzero(part[np.searchsorted(key, item * len(sdoc) + hi)] - part[own] >= self.containment * self.whole[item])
+        key_of, item, seg, long = key[some], item[some], seg[some], long[some]
+        cos, wide = np.full(len(some), -1.0), np.ones(len(some), np.int64)
         for width in (1, 2, 4):
             to = np.minimum(seg + width, end[sdoc[seg]])
-            c = within(seg, to) / np.sqrt(np.maximum(total[to] - total[seg], 1e-9))
+            c = (part[np.searchsorted(key, key_of - seg + to)] - part[some]) / np.sqrt(np.maximum(total[to] - total[seg], 1e-9))
             wide = np.where(c > cos, to - seg, wide)
             cos = np.maximum(cos, c)
         # Of a longer item a short passage has too small a part for the cosine: passages go up to the item's length.
-        rest = np.flatnonzero(has & (long > 4))
+        rest = np.flatnonzero(long > 4)
         width = 8
         while len(rest):
             s, k = seg[rest], item[rest]
@@ -476,7 +485,7 @@ class Finder:
             wide[rest[more]], cos[rest[more]] = (to - s)[more], c[more]
             rest = rest[long[rest] + 1 > width]
             width *= 2
-        for r in np.flatnonzero(has & (cos >= self.cosine)):
+        for r in np.flatnonzero(cos >= self.cosine):
             self.check(best, h, woff, sdoc, soff, int(seg[r]), int(wide[r]), int(item[r]), float(cos[r]))
         for k in self.plain:
             self.check_plain(best, h, woff, sdoc, soff, k)
@@ -498,7 +507,8 @@ class Finder:
         # A paraphrase has fewer of the words themselves, but its other words keep them company.
         alike = cos >= self.paraphrase
         need, need_answer = (min(self.overlap, LIKE), min(self.answer, LIKE)) if alike else (self.overlap, self.answer)
-        if np.isin(item, span).mean() < need:
+        held = set(span.tolist())
+        if sum(x in held for x in item.tolist()) / n < need:
             return
         over, ans = compare(span, item, self.bench.answers[k])
         if over >= need and ans >= need_answer and (done[1] is None or over > done[1][1]):
